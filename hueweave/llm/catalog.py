@@ -6,12 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import mixing, token_orc, url_filter, warc
+from . import mixing, quality, token_orc, toxicity, url_filter, warc
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_toxicity": toxicity.query,
         "op2_token_orc": token_orc.query,
+        "op4_quality": quality.query,
         "op8_url_filter": url_filter.query,
         "op9_warc": warc.query,
         "op10_mixing": mixing.query,
