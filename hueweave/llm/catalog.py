@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import mixing, quality, token_orc, toxicity, url_filter, warc
+from . import minhash_dedup, mixing, quality, token_orc, toxicity, url_filter, warc
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,6 +14,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_toxicity": toxicity.query,
         "op2_token_orc": token_orc.query,
         "op4_quality": quality.query,
+        "op6_minhash_dedup": minhash_dedup.query,
         "op8_url_filter": url_filter.query,
         "op9_warc": warc.query,
         "op10_mixing": mixing.query,
