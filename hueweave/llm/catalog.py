@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, embedding_dedup, minhash_dedup, mixing, quality, token_orc, toxicity, url_filter, warc
+from . import decontaminate, embedding_dedup, html_extract, minhash_dedup, mixing, quality, token_orc, toxicity, url_filter, warc
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -15,6 +15,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_token_orc": token_orc.query,
         "op3_embedding_dedup": embedding_dedup.query,
         "op4_quality": quality.query,
+        "op5_html_extract": html_extract.query,
         "op6_minhash_dedup": minhash_dedup.query,
         "op7_decontaminate": decontaminate.query,
         "op8_url_filter": url_filter.query,

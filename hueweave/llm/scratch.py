@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 _OWN: dict[str, str] = {}
 _OPEN: list["Workspace"] = []
+_OWNER: list[str] = [""]
 
 #: Largest Arrow batch handed to Python, in bytes: bounds worker memory when texts are very long.
 ARROW_BATCH_BYTES = 24 << 20
@@ -64,6 +65,7 @@ class Workspace:
 
     def __init__(self, spark: SparkSession, label: str):
         self.spark, self.root = spark, f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+        self.owner = _OWNER[-1]
         bound_arrow_batches(spark)
         _OPEN.append(self)
 
@@ -85,21 +87,17 @@ class Workspace:
             _OPEN.remove(self)
 
 
-def release_all() -> None:
-    """Delete every open workspace; for callers that have already written their results elsewhere."""
-    for space in list(_OPEN):
-        space.close()
-
-
 @contextmanager
-def setting(spark: SparkSession, **conf: str):
-    """Runtime settings for the eager steps inside the block."""
-    conf = {k.replace("__", "."): v for k, v in conf.items()}
-    before = {k: spark.conf.get(k, None) for k in conf}
+def owned(owner: str):
+    """Workspaces that are opened inside the block belong to ``owner``."""
+    _OWNER.append(owner)
     try:
-        for k, v in conf.items():
-            spark.conf.set(k, v)
         yield
     finally:
-        for k, v in before.items():
-            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+        _OWNER.pop()
+
+
+def release(owner: str) -> None:
+    """Delete the owner's open workspaces, once its results are written elsewhere."""
+    for space in [w for w in _OPEN if w.owner == owner]:
+        space.close()
