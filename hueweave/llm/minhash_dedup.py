@@ -10,9 +10,10 @@ Jaccard similarity.
    (a star); a bucket of any size costs one row per member.
 3. Candidates pass the exact size bound and a joint maximum-likelihood estimate from the two sketches and the
    known set sizes, several standard errors below the threshold; then the full sets are compared.
-4. Buckets whose members are not yet in one component are compared in blocks, all against all, and only pairs
-   between different components are offered; so nothing of a bucket is skipped, and no pair inside a
-   component is made.
+4. Buckets whose members are not yet in one component are compared in blocks, all against all: first by
+   sketch, which marks the members that may still link to another component, then the marked ones by full
+   sets.  Both steps return at most one row per member, so nothing of a bucket is skipped and no list of
+   pairs is made.
 
 Links are 100 * intersection >= PERCENT * union, confirmed on the full sets.
 
@@ -33,6 +34,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import textkit
+from .blocks import block_pairs, map_groups
 from .components import components
 from .scratch import Workspace
 
@@ -42,7 +44,9 @@ BANDS, BAND_REGISTERS = 20, 5
 PERCENT = 85
 #: How far below the threshold an estimate may lie (standard error at the threshold: about 0.036).
 MARGIN = 0.16
-BLOCK = 1000
+#: A block holds about so many classes and shingles at most.
+BLOCK, BLOCK_SHINGLES = 1000, 1_000_000
+BAND_KEYS = 32
 
 _SEEDS = textkit.mix(np.arange(1, 2 * M + 1, dtype=np.uint64))
 _FACTOR, _SHIFT = _SEEDS[:M] | np.uint64(1), _SEEDS[M:]
@@ -77,7 +81,7 @@ def _signed(x: np.ndarray) -> pa.Array:
 
 
 def document_sets(column):
-    """Yield (row, distinct shingles in order, repeats kept) per slice of whole texts."""
+    """Yield (first row, shingles of each document in text order, repeats kept) per slice of whole texts."""
     for start, off, data in textkit.slices(column):
         hashes, first, _, _ = textkit.words(data, off)
         yield start, textkit.shingles(hashes, first)
@@ -125,69 +129,116 @@ def _sized_alike(a: str, b: str):
     return F.least(a, b) * 100 >= F.greatest(a, b) * PERCENT
 
 
-def _across(key: tuple, table: pa.Table) -> pa.Table:
-    """Likely pairs of one block pair between different components, each in the first band that it shares.
+def _blocks(table: pa.Table):
+    """Sides and columns of a block pair, and per left row the rows it may still link to.
 
-    A block pair holds two blocks of a bucket, or one block once."""
+    A pair counts in the first band that its sketches share, and only between different components."""
     side = table.column("side").to_numpy()
     ids, comp, n = (table.column(c).to_numpy() for c in ("id", "component", "n"))
     regs = np.frombuffer(b"".join(table.column("registers").to_pylist()), "<u2").reshape(-1, M)
-    band = int(table.column("band")[0].as_py())
-    left = np.flatnonzero(side == 0)
-    right = np.flatnonzero(side == 1)
-    same = not len(right)
-    if same:
+    band = int(table.column("key")[0].as_py()) & (BAND_KEYS - 1)
+    left, right = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
+    main = None
+    if not len(right):
         # within one block only rows outside its largest component need partners
         values, counts = np.unique(comp, return_counts=True)
         main = values[counts.argmax()]
         left, right = np.flatnonzero(comp != main), np.arange(len(ids))
-    out_a, out_b = [], []
-    for i in left:
-        a, b = n[i], n[right]
-        ok = (comp[right] != comp[i]) & (np.minimum(a, b) * 100 >= np.maximum(a, b) * PERCENT)
-        if same:
+
+    def partners(i: int) -> np.ndarray:
+        b = n[right]
+        ok = (comp[right] != comp[i]) & (np.minimum(n[i], b) * 100 >= np.maximum(n[i], b) * PERCENT)
+        if main is not None:
             ok &= (comp[right] == main) | (right > i)
         cand = right[ok]
-        if not len(cand):
-            continue
         equal = regs[cand] == regs[i]
-        early = equal.reshape(len(cand), BANDS, BAND_REGISTERS).all(2)
-        cand = cand[early.argmax(1) == band]
+        cand = cand[(equal.reshape(len(cand), BANDS, BAND_REGISTERS).all(2).argmax(1) == band) & (equal.sum(1) >= M * (PERCENT / 100 - 2 * MARGIN))]
         if not len(cand):
-            continue
+            return cand
         x = np.broadcast_to(regs[i], (len(cand), M))
-        good = cand[estimate(*_counts(x, regs[cand]), np.full(len(cand), float(a)), n[cand].astype(float)) >= PERCENT / 100 - MARGIN]
-        out_a.append(np.minimum(ids[i], ids[good]))
-        out_b.append(np.maximum(ids[i], ids[good]))
-    join = lambda parts: pa.array(np.concatenate(parts) if parts else np.zeros(0, np.int64), pa.int64())
-    return pa.table({"a": join(out_a), "b": join(out_b)})
+        return cand[estimate(*_counts(x, regs[cand]), np.full(len(cand), float(n[i])), n[cand].astype(float)) >= PERCENT / 100 - MARGIN]
+
+    return side, ids, comp, left, partners
+
+
+def _mark(table: pa.Table) -> pa.Table | None:
+    """Rows of a block pair that may link to another component."""
+    if table.num_rows < 2:
+        return None
+    side, _, _, left, partners = _blocks(table)
+    marked = np.zeros(table.num_rows, bool)
+    for i in left:
+        found = partners(i)
+        marked[found] = True
+        marked[i] |= bool(len(found))
+    return table.select(["key", "lo", "hi", "side", "id"]).filter(pa.array(marked)) if marked.any() else None
+
+
+def _link(table: pa.Table) -> pa.Table | None:
+    """Links between components of a block pair, confirmed on full sets; a spanning forest of them."""
+    if table.num_rows < 2:
+        return None
+    _, ids, comp, left, partners = _blocks(table)
+    members = table.column("members").combine_chunks()
+    off, flat = members.offsets.to_numpy(), members.values.to_numpy()
+    sets = [flat[a:b] for a, b in zip(off[:-1], off[1:])]
+    root: dict[int, int] = {}
+
+    def find(c: int) -> int:
+        while root.get(c, c) != c:
+            c = root[c]
+        return c
+
+    out_a, out_b = [], []
+    for i in left:
+        cand = np.array([j for j in partners(i) if find(int(comp[j])) != find(int(comp[i]))], np.int64)
+        if not len(cand):
+            continue
+        own, every = sets[i], np.concatenate([sets[j] for j in cand])
+        size = np.array([len(sets[j]) for j in cand])
+        inside = own[np.minimum(np.searchsorted(own, every), len(own) - 1)] == every
+        shared = np.add.reduceat(inside, np.cumsum(size) - size, dtype=np.int64)
+        for j in cand[100 * shared >= PERCENT * (len(own) + size - shared)]:
+            x, y = find(int(comp[i])), find(int(comp[j]))
+            if x != y:
+                root[max(x, y)] = min(x, y)
+                out_a.append(ids[i])
+                out_b.append(ids[j])
+    return pa.table({"a": pa.array(out_a, pa.int64()), "b": pa.array(out_b, pa.int64())}) if out_a else None
 
 
 def _set_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for start, sets in document_sets(batch.column(1)):
-            sets = [np.unique(s) for s in sets]
+            sets = [np.sort(np.unique(s).view(np.int64)) for s in sets]
             ends = np.concatenate([[0], np.cumsum([len(s) for s in sets])])
-            flat = np.concatenate(sets) if sets else np.zeros(0, np.uint64)
-            lists = pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), _signed(flat))
+            flat = np.concatenate(sets) if sets else np.zeros(0, np.int64)
+            lists = pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(flat))
             yield pa.RecordBatch.from_arrays([batch.column(0).slice(start, len(sets)), lists], names=["id", "members"])
 
 
-def verify(space: Workspace, docs: DataFrame, pairs: DataFrame, name: str) -> DataFrame:
-    """Pairs whose full sets reach the threshold.  Only texts of candidates are read into sets."""
-    wanted = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    sets = space.put(docs.select("doc_id", "text").join(wanted, "doc_id").mapInArrow(_set_rows, "id bigint, members array<bigint>"), f"{name}_sets")
+def full_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(id, members) of the documents in ``wanted(id)``, from their whole texts."""
+    return docs.join(wanted.select(F.col("id").alias("doc_id")).distinct(), "doc_id").select("doc_id", "text").mapInArrow(
+        _set_rows, "id bigint, members array<bigint>")
+
+
+def verify(space: Workspace, docs: DataFrame, pairs: DataFrame) -> DataFrame:
+    """Pairs (a, b) whose full sets reach the threshold.  Only texts of candidates are read into sets."""
+    sets = space.put(full_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("id"))), "sets")
     left = sets.select(F.col("id").alias("a"), F.col("members").alias("x"))
     right = sets.select(F.col("id").alias("b"), F.col("members").alias("y"))
     shared = F.size(F.array_intersect("x", "y"))
     return space.put(pairs.join(left, "a").join(right, "b").withColumn("i", shared)
                      .where(F.lit(100) * F.col("i") >= F.lit(PERCENT) * (F.size("x") + F.size("y") - F.col("i")))
-                     .select("a", "b").distinct(), f"{name}_links")
+                     .select("a", "b").distinct(), "links")
 
 
-def _bands(classes: DataFrame, *more: str) -> DataFrame:
-    keys = F.array(*[F.struct(F.lit(k).alias("band"), F.xxhash64(F.lit(k), F.substring("registers", 2 * BAND_REGISTERS * k + 1, 2 * BAND_REGISTERS)).alias("key")) for k in range(BANDS)])
-    return classes.select("id", *more, F.explode(keys).alias("k")).select("k.band", "k.key", "id", *more)
+def _bands(classes: DataFrame) -> DataFrame:
+    """(key, id): the bucket of every class in every band; the low bits of a key are the band's number."""
+    keys = F.array(*[F.xxhash64(F.lit(k), F.substring("registers", 2 * BAND_REGISTERS * k + 1, 2 * BAND_REGISTERS)).bitwiseAND(F.lit(-BAND_KEYS)).bitwiseOR(F.lit(k))
+                     for k in range(BANDS)])
+    return classes.select(F.explode(keys).alias("key"), "id")
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame) -> DataFrame:
@@ -198,34 +249,32 @@ def near_duplicates(spark: SparkSession, docs: DataFrame) -> DataFrame:
     classes = space.put(rows.where("n_shingles > 0 AND doc_id IS NOT NULL").groupBy("d1", "d2")
                         .agg(F.min("doc_id").alias("id"), F.first("n_shingles").alias("n"), F.first("registers").alias("registers")), "classes")
     banded = _bands(classes)
-    heads = banded.groupBy("band", "key").agg(F.min("id").alias("a"), F.count(F.lit(1)).alias("members")).where("members > 1")
-    stars = banded.join(heads.select("band", "key", "a"), ["band", "key"]).where("a <> id").select("a", F.col("id").alias("b")).distinct()
+    heads = banded.groupBy("key").agg(F.min("id").alias("a"), F.count(F.lit(1)).alias("m")).where("m > 1")
+    buckets = space.put(banded.join(heads, "key").select("key", "id", "a"), "buckets")
+    stars = buckets.where("a <> id").select("a", F.col("id").alias("b")).distinct()
     one = classes.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("registers").alias("ra"))
     two = classes.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("registers").alias("rb"))
     likely = space.put(stars.join(two, "b").join(one, "a").where(_sized_alike("na", "nb"))
                        .select("a", "b", "na", "nb", "ra", "rb").mapInArrow(_likely, "a bigint, b bigint").distinct(), "likely")
-    links = verify(space, docs, likely, "star")
-    first = space.put(components(space, links, "first"), "joined")
+    links = verify(space, docs, likely)
+    first = space.put(components(space, links, "first"), "joined").withColumnRenamed("node", "id")
 
     # buckets that still hold several components: all against all, in blocks
-    placed = classes.join(first.withColumnRenamed("node", "id"), "id", "left").withColumn("component", F.coalesce("component", "id"))
-    parts = _bands(placed, "component", "n", "registers")
-    split = (parts.groupBy("band", "key").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.count(F.lit(1)).alias("m"))
-             .where("c0 <> c1").select("band", "key", F.ceil(F.col("m") / F.lit(BLOCK)).cast("int").alias("blocks")))
-    members = parts.join(split, ["band", "key"]).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-    meets = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct(
-        F.least(o, F.col("block")).alias("lo"), F.greatest(o, F.col("block")).alias("hi"), (F.col("block") > o).cast("int").alias("side")))
-    paired = (members.withColumn("p", F.explode(meets))
-              .select("band", "key", "p.lo", "p.hi", "p.side", "id", "component", "n", "registers"))
-    across = (paired.groupBy("band", "key", "lo", "hi").applyInArrow(_across, "a bigint, b bigint")
-              .join(likely, ["a", "b"], "left_anti").distinct())
-    across = space.put(across, "across")
-    more = verify(space, docs, across, "across")
+    component = F.coalesce("component", "id").alias("component")
+    sketched = classes.join(first, "id", "left").select("id", "n", "registers", component)
+    placed = buckets.select("key", "id").join(sketched.select("id", "n", "component"), "id")
+    split = (placed.groupBy("key").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.count(F.lit(1)).alias("m"), F.sum("n").alias("weight"))
+             .where("c0 <> c1").select("key", F.greatest("m", F.col("weight") / F.lit(BLOCK_SHINGLES // BLOCK)).alias("m")))
+    dealt = block_pairs(buckets.select("key", "id").join(split, "key"), F.col("m"), BLOCK, F.xxhash64("id")).drop("m")
+    pair = ["key", "lo", "hi"]
+    marked = space.put(map_groups(dealt.join(sketched, "id"), pair, _mark, "key bigint, lo int, hi int, side int, id bigint"), "marked")
+    compared = marked.join(sketched, "id").join(full_sets(docs, marked), "id")
+    more = space.put(map_groups(compared, pair, _link, "a bigint, b bigint").distinct(), "more")
     joined = components(space, links.unionByName(more), "all")
 
     of_class = space.put(classes.select("d1", "d2", "id").join(joined.withColumnRenamed("node", "id"), "id", "left")
                          .select("d1", "d2", F.coalesce("component", "id").alias("component")), "of_class")
-    space.drop("classes", "star_sets", "across_sets", "likely", "joined")
+    space.drop("classes", "sets", "likely", "joined", "buckets", "marked")
     component = F.when(F.col("n_shingles") > 0, F.coalesce("component", "doc_id")).otherwise(F.col("doc_id"))
     return (rows.select("doc_id", "n_shingles", "d1", "d2").join(of_class, ["d1", "d2"], "left")
             .select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), component).alias("component_id"))
