@@ -187,8 +187,10 @@ def write_archives(spark: SparkSession, pages: DataFrame, target: str | None = N
     target = target or space.path("archives")
     pages = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"),
                          F.col("html").cast("string").alias("html"))
-    chosen = (pages.where(F.octet_length("html") <= SAMPLE_RECORD)
-              .select("html", F.xxhash64("page_id", "url").alias("o")).orderBy("o").limit(SAMPLE_RECORDS))
+    fits = pages.where(F.octet_length("html") <= SAMPLE_RECORD).select("html", F.xxhash64("page_id", "url").alias("o"))
+    # ranks first, so that tasks send numbers and not records; ties at the last rank are one record
+    ranks = fits.select("o").distinct().orderBy("o").limit(SAMPLE_RECORDS)
+    chosen = fits.join(F.broadcast(ranks), "o").groupBy("o").agg(F.min("html").alias("html")).orderBy("o")
     dictionary = build_dictionary([r.html.encode("utf-8", "surrogatepass") for r in chosen.collect()])
     decided = decide(space, pages)
     jvm = spark.sparkContext._jvm
