@@ -43,6 +43,7 @@ def methods(spark, e):
         "rebalanced_salt": lambda: count(standard.rebalanced(e, "wedge_salt")),
         "degree_ordered": lambda: count(standard.degree_ordered(e)),
         "randomized": lambda: count(randomized.enumerate_triangles(e, 2)),
+        "randomized_sides": lambda: count(randomized.enumerate_triangles(e, 2, local_method="sides")),
         "randomized_kernel": lambda: count(randomized.enumerate_triangles(e, 2, local_method="kernel", partitions=8)),
     }
 
@@ -89,10 +90,10 @@ def main() -> None:
             e = materialised(spark, name, f"file://{where}")
             times[f"build_{name}"] = round(time.perf_counter() - start, 3)
             run(f"standard_{name}", lambda: derived.count(standard.two_join(e)))
-            run(f"randomized_{name}", lambda: derived.count(randomized.enumerate_triangles(e, 2)))
+            run(f"randomized_{name}", lambda: derived.count(randomized.enumerate_triangles(e, 2, local_method="sides")))
             run(f"kernel_{name}", lambda: derived.count(randomized.enumerate_triangles(e, 2, local_method="kernel", partitions=8)))
         dense = materialised(spark, "supplier_cosupply", f"file://{where}")
-        run("randomized_supplier_cosupply", lambda: derived.count(randomized.enumerate_triangles(dense, 3)))
+        run("randomized_supplier_cosupply", lambda: derived.count(randomized.enumerate_triangles(dense, 3, local_method="sides")))
         run("kernel_supplier_cosupply", lambda: derived.count(randomized.enumerate_triangles(dense, 2, local_method="kernel", partitions=8)))
         print(json.dumps({"metric": "triangle enumeration, all graphs", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": SF_DIR.rsplit("sf", 1)[-1]}))
     finally:

@@ -13,7 +13,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.colour import PURE
 from ..functions.triplets import cell_id, decode
+from .placement import collect_side
 
 OUT = ["v1", "v2", "v3"]
 
@@ -74,6 +76,36 @@ def join_cells(cells: DataFrame, q: int, form: str = "half", triplet_table: Data
     return found.select("machine", *OUT)
 
 
+def join_sides(pe: DataFrame, q: int) -> DataFrame:
+    """(machine, v1, v2, v3) of a coloured half-edge table whose sides are collected one by one.
+
+    The same result as the half form; a side is copied q times, to the cells that use it as this side, where
+    the common cell table holds 3q - 2 copies and is then read once for each side."""
+    one, two, three = (collect_side(pe, q, n) for n in (1, 2, 3))
+    paths = one.select("machine", F.col("i").alias("v1"), F.col("j").alias("v2")).join(
+        two.select("machine", F.col("i").alias("v2"), F.col("j").alias("v3")), ["machine", "v2"])
+    return paths.join(three.select("machine", F.col("i").alias("v1"), F.col("j").alias("v3")), ["machine", "v1", "v3"], "left_semi").select("machine", *OUT)
+
+
+def join_refined(cells: DataFrame, q: int, most_rows: int, q2: int = 2, seed2: int = 1009, method: str = "hash") -> DataFrame:
+    """The half form with cells of more than ``most_rows`` rows split by a second, independent colouring.
+
+    Inside a large cell every side is sent on to q2 of its q2^3 sub-cells, by the rule that sends edges to
+    cells; the list of large cells has q^3 rows at most.
+    """
+    large = F.broadcast(cells.groupBy("machine").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > most_rows).select("machine"))
+    small = join_cells(cells.join(large, "machine", "left_anti"), q)
+    sides = _sides(cells.join(large, "machine", "left_semi"), q, "half", None)[:3]
+
+    def sub(n: int, a: str, b: str) -> DataFrame:
+        pe = sides[n - 1].select("machine", "i", "j", PURE[method](F.col("i"), q2, seed2).alias("i_colour"), PURE[method](F.col("j"), q2, seed2).alias("j_colour"))
+        return collect_side(pe.withColumnRenamed("machine", "cell"), q2, n, "cell").select("cell", F.col("machine").alias("sub"), F.col("i").alias(a), F.col("j").alias(b))
+
+    paths = sub(1, "v1", "v2").join(sub(2, "v2", "v3"), ["cell", "sub", "v2"])
+    split = paths.join(sub(3, "v1", "v3"), ["cell", "sub", "v1", "v3"], "left_semi")
+    return small.unionByName(split.select(F.col("cell").alias("machine"), *OUT))
+
+
 def kernel_cells(cells: DataFrame, q: int) -> DataFrame:
     """The half form by one numpy kernel per cell: sorted adjacency, paths in chunks, binary search for the third side.
 

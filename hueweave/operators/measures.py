@@ -14,6 +14,23 @@ from . import edges as ed
 from . import local, placement, randomized
 
 
+#: Triangles of the given tables' graphs at scale 0.001, 0.01 and 0.1, counted by another engine.
+EXPECTED = {
+    "part_copurchase": (125_968, 413_718, 1_884_488), "supplier_cosupply": (120, 161_700, 124_470_598), "trade_tripartite": (50_463, 591_627, 1_359_210),
+    "trade_local": (59, 1_938, 23_608), "customer_month": (681, 2_533, 15_504), "event_next": (455, 109_984, 350_909), "doc_line": (3_710, 20_655, 137_854),
+    "page_link": (26, 6_460, 5_858_823), "embedding_near": (53, 71, 3_548),
+}
+
+
+def expected_count(name: str, sf: str) -> int:
+    """Triangles that a result on the undirected graph ``name`` must have at scale "0.001", "0.01" or "0.1"."""
+    return EXPECTED[name][("0.001", "0.01", "0.1").index(sf)]
+
+
+def triangle_count(triangles: DataFrame) -> int:
+    return triangles.count()
+
+
 def triangles_per_cell(triangles: DataFrame, q: int) -> DataFrame:
     """(machine, triangles, share), cells without triangles included."""
     held = triangles.groupBy("machine").agg(F.count(F.lit(1)).alias("n"))

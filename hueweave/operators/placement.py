@@ -80,6 +80,13 @@ def collect_half(pe: DataFrame, q: int) -> DataFrame:
     return _fan_out(pe.where("i < j"), F.concat(_each(q, lambda x: cell_id(a, b, x, q)), _each(q, lambda x: cell_id(x, a, b, q)), _each(q, lambda x: cell_id(a, x, b, q))))
 
 
+def collect_side(pe: DataFrame, q: int, side: int, *more: str) -> DataFrame:
+    """Half edges i < j for one side alone, 1 = (1,2), 2 = (2,3), 3 = (1,3): q copies an edge; ``more`` columns stay."""
+    a, b = F.col("i_colour"), F.col("j_colour")
+    cell = {1: lambda x: cell_id(a, b, x, q), 2: lambda x: cell_id(x, a, b, q), 3: lambda x: cell_id(a, x, b, q)}[side]
+    return pe.where("i < j").select(F.explode(_each(q, cell)).alias("machine"), "i", "j", *more)
+
+
 def collect_induced(pe: DataFrame, q: int) -> DataFrame:
     """Half edges to every cell whose colours include both ends' colours: its whole induced subgraph."""
     a, b = F.col("i_colour"), F.col("j_colour")

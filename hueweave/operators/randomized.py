@@ -42,10 +42,15 @@ def enumerate_triangles(e: DataFrame, q: int = 2, seed: int = 7, colouring: str
     """Every triangle of ``e`` once: (v1, v2, v3), with its cell if asked for.
 
     colouring: hash, md5, rand (needs ``path``), balanced.  collect: half, fanout, union, induced, multiset.
-    local_method: join, triplet_join, kernel.  mode: undirected, ascending_cycle (directed cycles u > v > w > u
+    local_method: join, triplet_join, kernel, sides (joins of sides collected one by one).  mode: undirected, ascending_cycle (directed cycles u > v > w > u
     with u < v < w), cycle (directed cycles of both rotations, smallest vertex first).  The result doesn't
     depend on colouring, collect, local_method or seed; ``partitions`` sends cells to partitions of their own.
     """
+    if local_method == "sides":
+        if mode != "undirected" or collect != "half" or partitions:
+            raise ValueError("sides are collected one by one in the half form, without a cell table to lay out")
+        found = local.join_sides(coloured(edges.canonicalise(e), q, seed, colouring, path), q)
+        return found.select("machine", *local.OUT) if with_cell else found.select(*local.OUT)
     rows, form = cells(e, q, seed, colouring, collect, mode, path)
     if partitions:
         rows = layout.by_cell(rows, q ** 3, partitions)

@@ -38,6 +38,12 @@ def write_triangles(triangles: DataFrame, path: str) -> None:
     (writer.partitionBy("machine") if "machine" in triangles.columns else writer).parquet(path)
 
 
+def write_measures(measures: DataFrame, path: str, kind: str = "csv") -> None:
+    """A table of measures (a row per cell or less) as one CSV or JSON file."""
+    writer = measures.coalesce(1).write.mode("overwrite")
+    writer.option("header", True).csv(path) if kind == "csv" else writer.json(path)
+
+
 def consume(df: DataFrame) -> None:
     """Run a plan to its last row and keep nothing: the sink of timings."""
     df.write.format("noop").mode("overwrite").save()

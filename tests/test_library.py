@@ -153,6 +153,20 @@ def test_directed_event_counts(spark):
     assert {m: randomized.enumerate_triangles(arcs, 2, mode=m).count() for m in want} == want
 
 
+@pytest.mark.parametrize("name", sorted(measures.EXPECTED))
+def test_expected_counts(spark, name):
+    e = edges.canonicalise(graphs.BUILDERS[name](spark, SMALL))
+    assert measures.triangle_count(randomized.enumerate_triangles(e, 2)) == measures.expected_count(name, "0.001")
+
+
+def test_measures_export(spark, tmp_path):
+    table = measures.imbalance(spark.createDataFrame([(1, 4), (2, 0)], "machine int, triangles long"), "triangles")
+    for kind in ("csv", "json"):
+        edge_list.write_measures(table, f"file://{tmp_path}/{kind}", kind)
+    assert spark.read.option("header", True).csv(f"file://{tmp_path}/csv").first()["gini"] == "0.5"
+    assert spark.read.json(f"file://{tmp_path}/json").first()["max_over_mean"] == 2.0
+
+
 @pytest.mark.parametrize("name", sorted(catalog.queries()))
 def test_query_equals_duckdb(spark, oracle, same_rows, name):
     same_rows(catalog.queries()[name](spark, SMALL), oracle(catalog.oracle_sql()[name]))

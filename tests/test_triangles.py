@@ -39,7 +39,7 @@ def test_toy_collect_variants(spark, collect, q):
 
 
 @pytest.mark.parametrize("how", ["hash", "md5", "balanced"])
-@pytest.mark.parametrize("method", ["join", "triplet_join", "kernel"])
+@pytest.mark.parametrize("method", ["join", "triplet_join", "kernel", "sides"])
 def test_toy_colourings_and_local_methods(spark, how, method):
     assert rows(randomized.enumerate_triangles(graph(spark, TOY), 2, colouring=how, local_method=method)) == [(1, 2, 5), (2, 3, 5)]
 
@@ -103,6 +103,8 @@ def test_random_graphs(spark, pairs, q, seed):
     e, want = graph(spark, pairs), triangles_of(pairs)
     found = randomized.enumerate_triangles(e, q, seed, with_cell=True)
     assert rows(found) == want
+    sides = randomized.enumerate_triangles(e, q, seed, local_method="sides", with_cell=True)
+    assert sorted(map(tuple, sides.collect())) == sorted(map(tuple, found.collect()))
     assert tuple(verify.owner_unique(found, q, seed).first()) == (len(want), 0, 0)
     half = edges.canonicalise(e)
     assert wedges.closed_triples(half).count() == 3 * len(want)
@@ -136,6 +138,14 @@ def test_home_local_repeats(spark):
     assert found.count() == 3 * len(triangles_of(complete(6)))
 
 
+@pytest.mark.parametrize("most", [0, 40, 10_000])
+def test_large_cells_are_split(spark, most):
+    e = graph(spark, complete(14))
+    cells, _ = randomized.cells(e, 2, 7)
+    found = local.join_refined(cells, 2, most, 3)
+    assert sorted(map(tuple, found.collect())) == sorted(map(tuple, local.join_cells(cells, 2).collect()))
+
+
 def test_cliques(spark):
     e = graph(spark, complete(6) + [(5, 6)])
     for r, n in ((2, 16), (3, 20), (4, 15), (5, 6), (6, 1), (7, 0)):
