@@ -78,13 +78,20 @@ def imbalance(df: DataFrame, column: str) -> DataFrame:
 
 
 def degree_skew(edges: DataFrame) -> DataFrame:
-    """One row: n, max and mean degree, max over mean, 99th percentile over mean, edge ends at the top hundredth."""
-    deg = ed.degrees(edges)
-    n = F.count(F.lit(1))
-    top = deg.withColumn("part", F.ntile(100).over(Window.orderBy(F.desc("deg"), "i")))
-    return top.agg(n.alias("n"), F.max("deg").alias("max_deg"), F.avg("deg").alias("mean_deg"), (F.max("deg") / F.avg("deg")).alias("max_over_mean"),
-                   (F.percentile_approx("deg", 0.99) / F.avg("deg")).alias("p99_over_mean"),
-                   (F.sum(F.when(F.col("part") == 1, F.col("deg")).otherwise(0)) / F.sum("deg")).alias("top_share"))
+    """One row: n, max and mean degree, max over mean, 99th percentile over mean, edge ends at the top hundredth.
+
+    From the histogram of degrees, so that no window holds the vertices.
+    """
+    hist = ed.degrees(edges).groupBy("deg").agg(F.count(F.lit(1)).alias("c"))
+    n = F.sum("c").over(Window.partitionBy(F.lit(0)))
+    top = F.floor(n / 100) + (n % 100 > 0).cast("long")
+    down = Window.orderBy(F.desc("deg"))
+    seen = hist.withColumn("n", n).withColumn("top", top).withColumn("upto", F.sum("c").over(down))
+    taken = F.greatest(F.lit(0), F.least(F.col("c"), F.col("top") - (F.col("upto") - F.col("c"))))
+    mean = F.sum(F.col("deg") * F.col("c")) / F.sum("c")
+    return seen.agg(F.sum("c").alias("n"), F.max("deg").alias("max_deg"), mean.alias("mean_deg"), (F.max("deg") / mean).alias("max_over_mean"),
+                    (F.max(F.when(F.col("upto") >= F.col("n") * 0.01, F.col("deg"))) / mean).alias("p99_over_mean"),
+                    (F.sum(F.col("deg") * taken) / F.sum(F.col("deg") * F.col("c"))).alias("top_share"))
 
 
 def profile(edges: DataFrame) -> DataFrame:
