@@ -39,4 +39,5 @@ def fit_in_one_task(chosen: DataFrame, fit: Callable[[list[tuple[int, str]]], by
         rows.sort(key=lambda r: (r[0], r[1], r[2] or ""))
         yield pa.RecordBatch.from_arrays([pa.array([fit([(r[1], r[2] or "") for r in rows])], pa.binary())], names=["model"])
 
-    return chosen.repartition(1).mapInArrow(run, "model binary").first()["model"]
+    made = chosen.repartition(1).mapInArrow(run, "model binary").first()
+    return fit([]) if made is None else made["model"]  # Spark drops the task of an empty sample
