@@ -18,6 +18,10 @@ def _digest(links: DataFrame) -> tuple:
     return row["n"], row["x"]
 
 
+#: Links a written file holds at least, so that small rounds are not many small files.
+LINKS_A_FILE = 500_000
+
+
 def components(space: Workspace, links: DataFrame, name: str) -> DataFrame:
     """links(a, b) -> (node, component) for every node of a link; component is its smallest node.
 
@@ -33,7 +37,7 @@ def components(space: Workspace, links: DataFrame, name: str) -> DataFrame:
         lowest = large.groupBy("u").agg(F.min("v").alias("m"))
         small = (large.join(lowest, "u").select(F.explode(F.array(F.struct(F.col("u"), F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e"))
                  .select("e.u", "e.v").where("u <> v").distinct())
-        following = space.put(small, f"{name}{k}")
+        following = space.put(small.coalesce(max(1, before[0] // LINKS_A_FILE)), f"{name}{k}")
         after = _digest(following)
         space.drop(f"{name}{k - 1}")
         now = following

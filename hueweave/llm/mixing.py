@@ -79,7 +79,7 @@ def thresholds(space: Workspace, sized: DataFrame, weights=WEIGHTS) -> DataFrame
             .withColumn("whole", F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(0).cast("long"))
             .withColumn("budget", F.col("target") - F.col("whole") * F.col("source_size")))
     # at each level: the words before the boundary bucket and the bucket's number (its hash prefix)
-    goal = space.put(goal.withColumn("before", F.lit(0).cast("long")).withColumn("prefix", F.lit(0).cast("long")), "goal0")
+    goal = space.put(goal.withColumn("before", F.lit(0).cast("long")).withColumn("prefix", F.lit(0).cast("long")).coalesce(1), "goal0")
     bits = 0
     for level, more in enumerate(LEVEL_BITS, 1):
         bits += more
@@ -95,7 +95,7 @@ def thresholds(space: Workspace, sized: DataFrame, weights=WEIGHTS) -> DataFrame
                        F.max(F.struct("bucket", "began"))).alias("b"))
         goal = space.put(goal.drop("before", "prefix").join(found, "src", "left")
                          .withColumn("before", F.coalesce("b.began", F.lit(0)).cast("long"))
-                         .withColumn("prefix", F.coalesce("b.bucket", F.lit(0)).cast("long")).drop("b"), f"goal{level}")
+                         .withColumn("prefix", F.coalesce("b.bucket", F.lit(0)).cast("long")).drop("b").coalesce(1), f"goal{level}")
     left = HASH_BITS - bits
     single = (sized.withColumn("prefix", F.shiftright("hash", left)).join(goal.select("src", "prefix"), ["src", "prefix"])
               .groupBy("src", "hash").agg(F.sum("size").alias("words")))
@@ -106,7 +106,7 @@ def thresholds(space: Workspace, sized: DataFrame, weights=WEIGHTS) -> DataFrame
             .groupBy("src").agg(F.max("hash").alias("last")))
     return space.put(goal.join(last, "src", "left").select(
         "src", "source_size", "target", "whole",
-        F.coalesce("last", F.shiftleft("prefix", left) - 1).alias("last_hash")), "thresholds")
+        F.coalesce("last", F.shiftleft("prefix", left) - 1).alias("last_hash")).coalesce(1), "thresholds")  # one row per source
 
 
 def _sized(docs: DataFrame) -> DataFrame:

@@ -20,7 +20,7 @@ _OPEN: list["Workspace"] = []
 _OWNER: list[str] = [""]
 
 #: Largest Arrow batch handed to Python, in bytes: bounds worker memory when texts are very long.
-ARROW_BATCH_BYTES = 24 << 20
+ARROW_BATCH_BYTES = 8 << 20
 ARROW_BATCH_ROWS = 2000
 
 

@@ -13,7 +13,7 @@ U = np.uint64
 _MULT = U(0x9E3779B97F4A7C15)
 _STEP = U(0xD6E8FEB86659FD93)
 #: Bytes of text handled at a time; longer documents form a slice of their own.
-SLICE_BYTES = 1 << 20
+SLICE_BYTES = 1 << 18
 SHINGLE_WORDS = 5
 
 _powers: dict[str, np.ndarray] = {}
@@ -62,6 +62,22 @@ def slices(column, most: int = SLICE_BYTES):
         end = min(end, len(column))
         yield start, off[start: end + 1] - off[start], data[off[start]: off[end]]
         start = end
+    give_back()
+
+
+def give_back() -> None:
+    """Return freed memory to the system: workers live on between tasks, beside the executor's heap."""
+    pa.default_memory_pool().release_unused()
+    try:
+        _libc().malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def _libc():
+    import ctypes
+
+    return ctypes.CDLL(None)
 
 
 def lower_ascii(data: np.ndarray) -> np.ndarray:

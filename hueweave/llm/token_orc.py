@@ -35,7 +35,7 @@ STRIPE_BYTES = 16 << 20
 #: Pieces that a worker remembers, beyond which it starts anew, and the size of its table.
 CACHE_PIECES = 1_200_000
 SLOT_BITS = 21
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 1 << 19
 STORED = "part int, doc_id bigint, start_in_part bigint, n_tokens bigint, ids array<int>"
 
 
@@ -114,7 +114,7 @@ class PieceEncoder:
     def _forget(self) -> None:
         self.slot_key, self.slot_at = np.zeros(1 << SLOT_BITS, np.uint64), np.zeros(1 << SLOT_BITS, np.int32)
         self.pool, self.used, self.pieces = np.zeros(1 << 16, np.uint32), 0, 0
-        self.begin, self.size = np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64)
+        self.begin, self.size = np.zeros(1 << 14, np.int32), np.zeros(1 << 14, np.int32)
 
     def _learn(self, pieces: list[str]) -> np.ndarray:
         """Numbers of new pieces, whose ids the library makes."""
@@ -125,7 +125,7 @@ class PieceEncoder:
             flat = np.fromiter(chain.from_iterable(coded), np.uint32, int(sizes.sum()))
             n, m = self.pieces, len(coded)
             if n + m > len(self.begin):
-                self.begin, self.size = (np.concatenate([x, np.zeros(n + m, np.int64)]) for x in (self.begin, self.size))
+                self.begin, self.size = (np.concatenate([x, np.zeros(n + m, np.int32)]) for x in (self.begin, self.size))
             if self.used + len(flat) > len(self.pool):
                 self.pool = np.concatenate([self.pool, np.zeros(self.used + len(flat), np.uint32)])
             self.begin[n: n + m] = self.used + np.cumsum(sizes) - sizes
@@ -164,7 +164,7 @@ class PieceEncoder:
         if self.pieces > self.cache:
             self._forget()
         index = self._numbers(keys, text, starts, ends)
-        size, begin = self.size[index], self.begin[index]
+        size, begin = self.size[index].astype(np.int64), self.begin[index].astype(np.int64)
         total = np.concatenate([[0], np.cumsum(size)])
         upto = total[np.searchsorted(starts, off)]
         counts = np.diff(upto) + 1
