@@ -15,7 +15,8 @@ Jaccard similarity.
    sets.  Both steps return at most one row per member, so nothing of a bucket is skipped and no list of
    pairs is made.
 
-Links are 100 * intersection >= PERCENT * union, confirmed on the full sets.
+Links are 100 * intersection >= percent * union, confirmed on the full sets.  A pair at 80 % shares no band with
+probability 2e-6, one at 85 % with 1e-8.
 
 Defined cases: null, empty and blank texts have no shingles and link with nothing; texts of under five
 words are one shingle; a null ``doc_id`` keeps its row, with a null component, and links with nothing; rows
@@ -27,6 +28,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -40,9 +42,10 @@ from .scratch import Workspace
 
 #: SetSketch: registers, base, rate, largest register value.
 M, BASE, RATE, TOP = 100, 1.001, 20.0, 65_535
-BANDS, BAND_REGISTERS = 20, 5
-PERCENT = 85
-#: How far below the threshold an estimate may lie (standard error at the threshold: about 0.036).
+BANDS, BAND_REGISTERS = 25, 4
+#: Links are 100 * intersection >= percent * union; the default, and the value of the registered query.
+PERCENT, QUERY_PERCENT = 80, 85
+#: How far below the threshold an estimate may lie (standard error at the threshold: 0.036 to 0.04).
 MARGIN = 0.16
 #: A block holds about so many classes and shingles at most.
 BLOCK, BLOCK_SHINGLES = 1000, 1_000_000
@@ -115,21 +118,24 @@ def _counts(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return (x > y).sum(-1), (x < y).sum(-1)
 
 
-def _likely(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _likely(percent: int):
     """Pairs (a, b, na, nb, ra, rb) whose estimate reaches the threshold less the margin."""
-    for batch in batches:
-        if batch.num_rows:
-            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(-1, M) for c in ("ra", "rb"))
-            na, nb = (batch.column(c).to_numpy().astype(np.float64) for c in ("na", "nb"))
-            good = estimate(*_counts(x, y), na, nb) >= PERCENT / 100 - MARGIN
-            yield batch.select(["a", "b"]).filter(pa.array(good))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(-1, M) for c in ("ra", "rb"))
+                na, nb = (batch.column(c).to_numpy().astype(np.float64) for c in ("na", "nb"))
+                good = estimate(*_counts(x, y), na, nb) >= percent / 100 - MARGIN
+                yield batch.select(["a", "b"]).filter(pa.array(good))
+    return run
 
 
-def _sized_alike(a: str, b: str):
-    return F.least(a, b) * 100 >= F.greatest(a, b) * PERCENT
+def _sized_alike(a: str, b: str, percent: int):
+    return F.least(a, b) * 100 >= F.greatest(a, b) * percent
 
 
-def _blocks(table: pa.Table):
+def _blocks(table: pa.Table, percent: int):
     """Sides and columns of a block pair, and per left row the rows it may still link to.
 
     A pair counts in the first band that its sketches share, and only between different components."""
@@ -147,25 +153,25 @@ def _blocks(table: pa.Table):
 
     def partners(i: int) -> np.ndarray:
         b = n[right]
-        ok = (comp[right] != comp[i]) & (np.minimum(n[i], b) * 100 >= np.maximum(n[i], b) * PERCENT)
+        ok = (comp[right] != comp[i]) & (np.minimum(n[i], b) * 100 >= np.maximum(n[i], b) * percent)
         if main is not None:
             ok &= (comp[right] == main) | (right > i)
         cand = right[ok]
         equal = regs[cand] == regs[i]
-        cand = cand[(equal.reshape(len(cand), BANDS, BAND_REGISTERS).all(2).argmax(1) == band) & (equal.sum(1) >= M * (PERCENT / 100 - 2 * MARGIN))]
+        cand = cand[(equal.reshape(len(cand), BANDS, BAND_REGISTERS).all(2).argmax(1) == band) & (equal.sum(1) >= M * (percent / 100 - 2 * MARGIN))]
         if not len(cand):
             return cand
         x = np.broadcast_to(regs[i], (len(cand), M))
-        return cand[estimate(*_counts(x, regs[cand]), np.full(len(cand), float(n[i])), n[cand].astype(float)) >= PERCENT / 100 - MARGIN]
+        return cand[estimate(*_counts(x, regs[cand]), np.full(len(cand), float(n[i])), n[cand].astype(float)) >= percent / 100 - MARGIN]
 
     return side, ids, comp, left, partners
 
 
-def _mark(table: pa.Table) -> pa.Table | None:
+def _mark(table: pa.Table, percent: int) -> pa.Table | None:
     """Rows of a block pair that may link to another component."""
     if table.num_rows < 2:
         return None
-    side, _, _, left, partners = _blocks(table)
+    side, _, _, left, partners = _blocks(table, percent)
     marked = np.zeros(table.num_rows, bool)
     for i in left:
         found = partners(i)
@@ -174,11 +180,11 @@ def _mark(table: pa.Table) -> pa.Table | None:
     return table.select(["key", "lo", "hi", "side", "id"]).filter(pa.array(marked)) if marked.any() else None
 
 
-def _link(table: pa.Table) -> pa.Table | None:
+def _link(table: pa.Table, percent: int) -> pa.Table | None:
     """Links between components of a block pair, confirmed on full sets; a spanning forest of them."""
     if table.num_rows < 2:
         return None
-    _, ids, comp, left, partners = _blocks(table)
+    _, ids, comp, left, partners = _blocks(table, percent)
     members = table.column("members").combine_chunks()
     off, flat = members.offsets.to_numpy(), members.values.to_numpy()
     sets = [flat[a:b] for a, b in zip(off[:-1], off[1:])]
@@ -198,7 +204,7 @@ def _link(table: pa.Table) -> pa.Table | None:
         size = np.array([len(sets[j]) for j in cand])
         inside = own[np.minimum(np.searchsorted(own, every), len(own) - 1)] == every
         shared = np.add.reduceat(inside, np.cumsum(size) - size, dtype=np.int64)
-        for j in cand[100 * shared >= PERCENT * (len(own) + size - shared)]:
+        for j in cand[100 * shared >= percent * (len(own) + size - shared)]:
             x, y = find(int(comp[i])), find(int(comp[j]))
             if x != y:
                 root[max(x, y)] = min(x, y)
@@ -223,14 +229,14 @@ def full_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
         _set_rows, "id bigint, members array<bigint>")
 
 
-def verify(space: Workspace, docs: DataFrame, pairs: DataFrame) -> DataFrame:
+def verify(space: Workspace, docs: DataFrame, pairs: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) whose full sets reach the threshold.  Only texts of candidates are read into sets."""
     sets = space.put(full_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("id"))), "sets")
     left = sets.select(F.col("id").alias("a"), F.col("members").alias("x"))
     right = sets.select(F.col("id").alias("b"), F.col("members").alias("y"))
     shared = F.size(F.array_intersect("x", "y"))
     return space.put(pairs.join(left, "a").join(right, "b").withColumn("i", shared)
-                     .where(F.lit(100) * F.col("i") >= F.lit(PERCENT) * (F.size("x") + F.size("y") - F.col("i")))
+                     .where(F.lit(100) * F.col("i") >= F.lit(percent) * (F.size("x") + F.size("y") - F.col("i")))
                      .select("a", "b").distinct(), "links")
 
 
@@ -241,7 +247,7 @@ def _bands(classes: DataFrame) -> DataFrame:
     return classes.select(F.explode(keys).alias("key"), "id")
 
 
-def near_duplicates(spark: SparkSession, docs: DataFrame) -> DataFrame:
+def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id, kept."""
     space = Workspace(spark, "minhash")
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
@@ -254,9 +260,9 @@ def near_duplicates(spark: SparkSession, docs: DataFrame) -> DataFrame:
     stars = buckets.where("a <> id").select("a", F.col("id").alias("b")).distinct()
     one = classes.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("registers").alias("ra"))
     two = classes.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("registers").alias("rb"))
-    likely = space.put(stars.join(two, "b").join(one, "a").where(_sized_alike("na", "nb"))
-                       .select("a", "b", "na", "nb", "ra", "rb").mapInArrow(_likely, "a bigint, b bigint").distinct(), "likely")
-    links = verify(space, docs, likely)
+    likely = space.put(stars.join(two, "b").join(one, "a").where(_sized_alike("na", "nb", percent))
+                       .select("a", "b", "na", "nb", "ra", "rb").mapInArrow(_likely(percent), "a bigint, b bigint").distinct(), "likely")
+    links = verify(space, docs, likely, percent)
     first = space.put(components(space, links, "first"), "joined").withColumnRenamed("node", "id")
 
     # buckets that still hold several components: all against all, in blocks
@@ -267,9 +273,9 @@ def near_duplicates(spark: SparkSession, docs: DataFrame) -> DataFrame:
              .where("c0 <> c1").select("key", F.greatest("m", F.col("weight") / F.lit(BLOCK_SHINGLES // BLOCK)).alias("m")))
     dealt = block_pairs(buckets.select("key", "id").join(split, "key"), F.col("m"), BLOCK, F.xxhash64("id")).drop("m")
     pair = ["key", "lo", "hi"]
-    marked = space.put(map_groups(dealt.join(sketched, "id"), pair, _mark, "key bigint, lo int, hi int, side int, id bigint"), "marked")
+    marked = space.put(map_groups(dealt.join(sketched, "id"), pair, partial(_mark, percent=percent), "key bigint, lo int, hi int, side int, id bigint"), "marked")
     compared = marked.join(sketched, "id").join(full_sets(docs, marked), "id")
-    more = space.put(map_groups(compared, pair, _link, "a bigint, b bigint").distinct(), "more")
+    more = space.put(map_groups(compared, pair, partial(_link, percent=percent), "a bigint, b bigint").distinct(), "more")
     joined = components(space, links.unionByName(more), "all")
 
     of_class = space.put(classes.select("d1", "d2", "id").join(joined.withColumnRenamed("node", "id"), "id", "left")
@@ -281,12 +287,12 @@ def near_duplicates(spark: SparkSession, docs: DataFrame) -> DataFrame:
             .withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True))))
 
 
-def unique(spark: SparkSession, docs: DataFrame) -> DataFrame:
+def unique(spark: SparkSession, docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """Rows of ``docs``, all columns, that are their component's document."""
     gone = Workspace(spark, "minhash-gone")
-    dropped = gone.put(near_duplicates(spark, docs).where("NOT kept").select(F.col("doc_id").alias("_gone")).distinct(), "ids")
+    dropped = gone.put(near_duplicates(spark, docs, percent).where("NOT kept").select(F.col("doc_id").alias("_gone")).distinct(), "ids")
     return docs.join(dropped, docs["doc_id"].cast("long") == dropped["_gone"], "left_anti")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_duplicates(spark, spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    return near_duplicates(spark, spark.read.parquet(f"{sf_dir}/documents.parquet"), QUERY_PERCENT)
