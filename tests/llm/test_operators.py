@@ -82,10 +82,11 @@ def test_minhash_chain_of_near_copies(spark):
             words[k * 6] = f"x{k}"  # neighbours differ by one word, the ends by many
         docs.append((n + 1, " ".join(words)))
     docs += [(100, "something else entirely " * 30), (101, " ".join(base[:399]))]
-    got = {r.doc_id: r.component_id for r in minhash_dedup.near_duplicates(spark, spark.createDataFrame(docs, "doc_id long, text string")).collect()}
     sets = {i: shingle_set(t) for i, t in docs}
-    linked = [(i, j) for i in sets for j in sets if i < j and 100 * len(sets[i] & sets[j]) >= 85 * len(sets[i] | sets[j])]
-    assert got == exact_components(sets, linked)
+    for percent in (80, 85, 95):
+        got = {r.doc_id: r.component_id for r in minhash_dedup.near_duplicates(spark, spark.createDataFrame(docs, "doc_id long, text string"), percent).collect()}
+        linked = [(i, j) for i in sets for j in sets if i < j and 100 * len(sets[i] & sets[j]) >= percent * len(sets[i] | sets[j])]
+        assert got == exact_components(sets, linked)
 
 
 def test_embeddings_equal_brute_force(spark):
