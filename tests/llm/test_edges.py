@@ -52,7 +52,7 @@ def test_minhash(spark, docs):
         by = {}
         for r in got:
             by.setdefault(r.doc_id, []).append((r.n_shingles, r.component_id, r.kept))
-        assert by[1] == by[2][:0] + [(0, 1, True)] and by[2] == [(0, 2, True)] and by[3] == [(0, 3, True)]
+        assert by[1] == [(0, 1, True)] and by[2] == [(0, 2, True)] and by[3] == [(0, 3, True)]
         assert by[4] == [(56, 4, True)] and by[5] == [(56, 4, False)] * 2 and by[6] == [(56, 4, False)]
         assert by[7] == [(1, 7, True)] and by[8] == [(1, 7, False)]
         assert by[9][0][1] == 9 and by[10][0][1:] == (9, False)
