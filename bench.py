@@ -15,6 +15,7 @@ sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 os.environ["PYTHONPATH"] = os.pathsep.join([sys.path[0], os.environ.get("PYTHONPATH", "")])
 
 from hueweave.operators import derived, measures, randomized, standard  # noqa: E402
+from hueweave.operators.edges import canonicalise  # noqa: E402
 from hueweave.plans import planner  # noqa: E402
 from hueweave.session import local_session  # noqa: E402
 from hueweave.sources import graphs  # noqa: E402
@@ -28,7 +29,7 @@ GRAPHS = ("part_copurchase", "customer_month", "trade_tripartite", "trade_local"
 
 
 def materialised(spark, name: str, where: str):
-    e = graphs.BUILDERS[name](spark, SF_DIR)
+    e = canonicalise(graphs.BUILDERS[name](spark, SF_DIR)) if name in graphs.DIRECTED else graphs.BUILDERS[name](spark, SF_DIR)
     path = f"{where}/{name}"
     e.write.mode("overwrite").parquet(path)
     return spark.read.schema(e.schema).parquet(path)
@@ -38,13 +39,13 @@ def methods(spark, e):
     """The three methods of the comparison, and the extensions, as triangle counts."""
     count = lambda t: derived.count(t)
     return {
-        "standard": lambda: count(standard.two_join(e)),
+        "standard": lambda: count(standard.two_join(e, canonical=True)),
         "rebalanced": lambda: count(standard.rebalanced(e)),
         "rebalanced_salt": lambda: count(standard.rebalanced(e, "wedge_salt")),
         "degree_ordered": lambda: count(standard.degree_ordered(e)),
-        "randomized": lambda: count(randomized.enumerate_triangles(e, 2)),
-        "randomized_sides": lambda: count(randomized.enumerate_triangles(e, 2, local_method="sides")),
-        "randomized_kernel": lambda: count(randomized.enumerate_triangles(e, 2, local_method="kernel", partitions=8)),
+        "randomized": lambda: count(randomized.enumerate_triangles(e, 2, canonical=True)),
+        "randomized_sides": lambda: count(randomized.enumerate_triangles(e, 2, local_method="sides", canonical=True)),
+        "randomized_kernel": lambda: count(randomized.enumerate_triangles(e, 2, local_method="kernel", partitions=8, canonical=True)),
     }
 
 
@@ -57,11 +58,11 @@ def experiment(spark, where: str) -> None:
         for method, make in methods(spark, e).items():
             status, seconds = measures.run_with_limit(spark, make, LIMIT_S)
             row[method] = round(seconds, 2) if status == "done" else "stop"
-        cells = measures.triangles_per_cell(randomized.enumerate_triangles(e, 2, local_method="kernel", partitions=8, with_cell=True), 2)
+        cells = measures.triangles_per_cell(randomized.enumerate_triangles(e, 2, local_method="kernel", partitions=8, with_cell=True, canonical=True), 2)
         shares = [r.share for r in cells.collect()]
         row["share_min"], row["share_max"] = round(min(shares), 4), round(max(shares), 4)
         for q in (1, 2, 3, 4):
-            status, seconds = measures.run_with_limit(spark, lambda q=q: derived.count(randomized.enumerate_triangles(e, q, local_method="kernel", partitions=min(q ** 3, 4 * CPUS))), LIMIT_S)
+            status, seconds = measures.run_with_limit(spark, lambda q=q: derived.count(randomized.enumerate_triangles(e, q, local_method="kernel", partitions=min(q ** 3, 4 * CPUS), canonical=True)), LIMIT_S)
             row[f"kernel_k{q ** 3}"] = round(seconds, 2) if status == "done" else "stop"
         print(json.dumps(row), flush=True)
 
@@ -89,12 +90,12 @@ def main() -> None:
             start = time.perf_counter()
             e = materialised(spark, name, f"file://{where}")
             times[f"build_{name}"] = round(time.perf_counter() - start, 3)
-            run(f"standard_{name}", lambda: derived.count(standard.two_join(e)))
-            run(f"randomized_{name}", lambda: derived.count(randomized.enumerate_triangles(e, 2, local_method="sides")))
-            run(f"kernel_{name}", lambda: derived.count(randomized.enumerate_triangles(e, 2, local_method="kernel", partitions=8)))
+            run(f"standard_{name}", lambda: derived.count(standard.two_join(e, canonical=True)))
+            run(f"randomized_{name}", lambda: derived.count(randomized.enumerate_triangles(e, 2, local_method="sides", canonical=True)))
+            run(f"kernel_{name}", lambda: derived.count(randomized.enumerate_triangles(e, 2, local_method="kernel", partitions=8, canonical=True)))
         dense = materialised(spark, "supplier_cosupply", f"file://{where}")
-        run("randomized_supplier_cosupply", lambda: derived.count(randomized.enumerate_triangles(dense, 3, local_method="sides")))
-        run("kernel_supplier_cosupply", lambda: derived.count(randomized.enumerate_triangles(dense, 2, local_method="kernel", partitions=8)))
+        run("randomized_supplier_cosupply", lambda: derived.count(randomized.enumerate_triangles(dense, 3, local_method="sides", canonical=True)))
+        run("kernel_supplier_cosupply", lambda: derived.count(randomized.enumerate_triangles(dense, 2, local_method="kernel", partitions=8, canonical=True)))
         print(json.dumps({"metric": "triangle enumeration, all graphs", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": SF_DIR.rsplit("sf", 1)[-1]}))
     finally:
         spark.stop()

@@ -20,6 +20,12 @@ def canonicalise(e: DataFrame) -> DataFrame:
             .select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).distinct())
 
 
+def half_edges(e: DataFrame, canonical: bool = False) -> DataFrame:
+    """Canonical edges; with ``canonical`` the caller vouches that ``e`` is (u, v), u < v, each once, and no shuffle is made."""
+    a, b = e.columns[:2]
+    return e.select(F.col(a).cast("long").alias("u"), F.col(b).cast("long").alias("v")) if canonical else canonicalise(e)
+
+
 def symmetrise(e: DataFrame) -> DataFrame:
     """Both arcs (i, j) and (j, i) of every edge, in one pass over the input."""
     a, b = e.columns[:2]

@@ -21,14 +21,14 @@ def coloured(e: DataFrame, q: int, seed: int = 7, colouring: str = "hash", path:
 
 
 def cells(e: DataFrame, q: int, seed: int = 7, colouring: str = "hash", collect: str = "half", mode: str = "undirected",
-          path: str | None = None) -> tuple[DataFrame, str]:
+          path: str | None = None, canonical: bool = False) -> tuple[DataFrame, str]:
     """Cell rows of a graph and their form."""
     if mode not in ("undirected", "ascending_cycle", "cycle"):
         raise ValueError(f"unknown mode {mode}")
     if mode != "undirected":
         pe = coloured(edges.arcs(e), q, seed, colouring, path)
         return placement.collect_fanout(pe, q, mode == "cycle"), "cycle" if mode == "cycle" else "full"
-    half = edges.canonicalise(e)
+    half = edges.half_edges(e, canonical)
     if collect == "union":
         pe = coloured(edges.symmetrise(half), q, seed, colouring, path)
         return placement.collect_union(pe, triplets.table(e.sparkSession, q)), "full"
@@ -38,20 +38,22 @@ def cells(e: DataFrame, q: int, seed: int = 7, colouring: str = "hash", collect:
 
 
 def enumerate_triangles(e: DataFrame, q: int = 2, seed: int = 7, colouring: str = "hash", collect: str = "half", local_method: str = "join",
-                        mode: str = "undirected", with_cell: bool = False, path: str | None = None, partitions: int | None = None) -> DataFrame:
+                        mode: str = "undirected", with_cell: bool = False, path: str | None = None, partitions: int | None = None,
+                        canonical: bool = False) -> DataFrame:
     """Every triangle of ``e`` once: (v1, v2, v3), with its cell if asked for.
 
     colouring: hash, md5, rand (needs ``path``), balanced.  collect: half, fanout, union, induced, multiset.
     local_method: join, triplet_join, kernel, sides (joins of sides collected one by one).  mode: undirected, ascending_cycle (directed cycles u > v > w > u
     with u < v < w), cycle (directed cycles of both rotations, smallest vertex first).  The result doesn't
     depend on colouring, collect, local_method or seed; ``partitions`` sends cells to partitions of their own.
+    ``canonical`` says that ``e`` holds each edge once as (u, v), u < v, and saves the shuffle that would see to it.
     """
     if local_method == "sides":
         if mode != "undirected" or collect != "half" or partitions:
             raise ValueError("sides are collected one by one in the half form, without a cell table to lay out")
-        found = local.join_sides(coloured(edges.canonicalise(e), q, seed, colouring, path), q)
+        found = local.join_sides(coloured(edges.half_edges(e, canonical), q, seed, colouring, path), q)
         return found.select("machine", *local.OUT) if with_cell else found.select(*local.OUT)
-    rows, form = cells(e, q, seed, colouring, collect, mode, path)
+    rows, form = cells(e, q, seed, colouring, collect, mode, path, canonical)
     if partitions:
         rows = layout.by_cell(rows, q ** 3, partitions)
     if local_method == "kernel":

@@ -26,10 +26,10 @@ def three_join(e: DataFrame) -> DataFrame:
     return back.where("a <> c").select(s[0].alias("v1"), s[1].alias("v2"), s[2].alias("v3")).distinct()
 
 
-def two_join(e: DataFrame, mode: str = "undirected") -> DataFrame:
+def two_join(e: DataFrame, mode: str = "undirected", canonical: bool = False) -> DataFrame:
     """Two joins: paths of two ascending edges, then the closing edge on both ends."""
     if mode == "undirected":
-        half = ed.canonicalise(e)
+        half = ed.half_edges(e, canonical)
         return close(_side(half, "v1", "v2").join(_side(half, "v2", "v3"), "v2"), half)
     arcs = ed.arcs(e)
     up = arcs.where("i < j")

@@ -103,6 +103,9 @@ def test_random_graphs(spark, pairs, q, seed):
     e, want = graph(spark, pairs), triangles_of(pairs)
     found = randomized.enumerate_triangles(e, q, seed, with_cell=True)
     assert rows(found) == want
+    half = edges.canonicalise(e)
+    for method in ("join", "sides", "kernel"):
+        assert rows(randomized.enumerate_triangles(half, q, seed, local_method=method, canonical=True)) == want
     sides = randomized.enumerate_triangles(e, q, seed, local_method="sides", with_cell=True)
     assert sorted(map(tuple, sides.collect())) == sorted(map(tuple, found.collect()))
     assert tuple(verify.owner_unique(found, q, seed).first()) == (len(want), 0, 0)
