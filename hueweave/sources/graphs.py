@@ -78,10 +78,20 @@ def event_next(spark: SparkSession, d: str) -> DataFrame:
     return arcs(inside.join(links, "hour").select(F.col("user_id").alias("i"), nxt.alias("j")))
 
 
-def doc_line(spark: SparkSession, d: str) -> DataFrame:
-    """Documents with an identical line of at least LINE_CHARS signs that 2 to 50 documents have; lines meet by digest."""
+def _lines(spark: SparkSession, d: str) -> DataFrame:
+    """Distinct (doc_id, line): digests of the lines of at least LINE_CHARS signs."""
     lines = _t(spark, d, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("line")).where(F.length("line") >= LINE_CHARS)
-    keyed = lines.select("doc_id", F.md5(F.col("line").cast("binary")).alias("line")).distinct()
+    return lines.select("doc_id", F.md5(F.col("line").cast("binary")).alias("line")).distinct()
+
+
+def doc_line_all(spark: SparkSession, d: str) -> DataFrame:
+    """Documents with an identical line of at least LINE_CHARS signs, however many documents have it."""
+    return together(_lines(spark, d), ["line"], "doc_id")
+
+
+def doc_line(spark: SparkSession, d: str) -> DataFrame:
+    """The part of ``doc_line_all`` that comes from lines of 2 to 50 documents: a cut graph without the hot lines."""
+    keyed = _lines(spark, d)
     shared = keyed.groupBy("line").agg(F.count(F.lit(1)).alias("n")).where(F.col("n").between(*LINE_DOCS)).select("line")
     return together(keyed.join(shared, "line"), ["line"], "doc_id")
 
@@ -125,7 +135,7 @@ def customer_supplier(spark: SparkSession, d: str) -> DataFrame:
 
 BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "part_copurchase": part_copurchase, "supplier_cosupply": supplier_cosupply, "trade_tripartite": trade_tripartite, "trade_local": trade_local,
-    "customer_month": customer_month, "event_next": event_next, "doc_line": doc_line, "page_link": page_link, "embedding_near": embedding_near,
+    "customer_month": customer_month, "event_next": event_next, "doc_line": doc_line, "doc_line_all": doc_line_all, "page_link": page_link, "embedding_near": embedding_near,
     "nation_trade": nation_trade, "customer_supplier": customer_supplier,
 }
 
@@ -146,6 +156,8 @@ SQL: dict[str, str] = {
     "event_next": "SELECT DISTINCT user_id AS i, n AS j FROM (SELECT user_id, lead(user_id) OVER (ORDER BY ts, event_id) AS n FROM events) WHERE n <> user_id",
     "doc_line": _share(f"""SELECT doc_id AS x, line FROM (SELECT DISTINCT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= {LINE_CHARS}
         QUALIFY count(*) OVER (PARTITION BY line) BETWEEN {LINE_DOCS[0]} AND {LINE_DOCS[1]}""", "line"),
+    "doc_line_all": _share(f"""SELECT doc_id AS x, line FROM (SELECT DISTINCT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents)
+        WHERE length(line) >= {LINE_CHARS}""", "line"),
     "page_link": _share("SELECT DISTINCT page_id AS x, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages", "href"),
     "embedding_near": f"SELECT a.vec_id AS u, b.vec_id AS v FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id WHERE list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) >= {NEAR}",
     "nation_trade": """SELECT DISTINCT c_nationkey::BIGINT AS i, s_nationkey::BIGINT AS j FROM lineitem JOIN orders ON l_orderkey = o_orderkey

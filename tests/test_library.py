@@ -167,6 +167,22 @@ def test_measures_export(spark, tmp_path):
     assert spark.read.json(f"file://{tmp_path}/json").first()["max_over_mean"] == 2.0
 
 
+def test_hot_lines_stay_in_the_whole_graph(spark, tmp_path):
+    hot, pair = "a license line that very many documents have", "a line of at least twenty signs of two documents"
+    docs = [(i, f"text {i}\n{hot}" if i < 70 else f"{hot[:5]}\n{pair}") for i in range(72)]
+    spark.createDataFrame(docs, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    pairs = lambda df: {tuple(r) for r in df.collect()}
+    assert pairs(graphs.doc_line_all(spark, str(tmp_path))) == {(u, v) for v in range(70) for u in range(v)} | {(70, 71)}
+    assert pairs(graphs.doc_line(spark, str(tmp_path))) == {(70, 71)}
+    got = catalog.queries()["tri_randomized_kernel_docs_all"](spark, str(tmp_path))
+    assert got.selectExpr("sum(triangles)").first()[0] == 70 * 69 * 68 // 6
+
+
+@pytest.mark.parametrize("name", sorted(n for n in catalog.queries() if n.endswith("_all") and n != "clique4_docs_all"))
+def test_whole_line_graph_equals_duckdb_with_hot_lines(spark, oracle, same_rows, name):
+    same_rows(catalog.queries()[name](spark, "/root/testdata/sf0.01"), oracle(catalog.oracle_sql()[name], "/root/testdata/sf0.01"))
+
+
 @pytest.mark.parametrize("name", sorted(catalog.queries()))
 def test_query_equals_duckdb(spark, oracle, same_rows, name):
     same_rows(catalog.queries()[name](spark, SMALL), oracle(catalog.oracle_sql()[name]))
