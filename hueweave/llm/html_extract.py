@@ -1,10 +1,12 @@
 """HTML extraction by wrapper induction.
 
-Pages of one host share a template.  For every host a bounded, repeatable sample of its pages is parsed into
-DOM trees, and simple tree matching aligns each sampled tree with the host's first: a top-down dynamic
-programme over children that maximises the number of paired nodes.  Text that stays the same in all
-aligned pages is template, slots whose text varies are content.  The wrapper of a host is the set of its
-constant (path, text) nodes; every page of the host is then read whole through its wrapper.
+Pages of one host share one or several templates.  Every distinct page is parsed into a DOM tree and reduced to
+its shape, the tree of its block elements and classes with equal siblings as one.  Simple tree matching, a
+top-down dynamic programme over children that maximises the number of paired nodes, compares the shapes of a
+host, and alike shapes are one template.  Then every (path, text) of a template is counted over all its distinct pages:
+text that at least SHARE of the pages with texts at that path have is template, the rest is content.  The wrapper
+of a host is the set of these constant nodes of each template; every page is then read whole through the
+wrapper of its template.
 
 Within the varying slots only the article counts: menus, headers, footers, sidebars, notices, adverts,
 forms, scripts, styles and reader comments are left out by element, role and class; where a page marks its
@@ -14,16 +16,18 @@ Text: character references decoded, white space inside a block as one blank, blo
 line feed in page order, nothing else dropped or cut.  A line break element is white space of its block.
 
 Defined cases: null, empty and textless pages give ''; pages without a usable host form one group without a
-wrapper; a host with fewer than LEAST distinct sampled pages has no wrapper; unclosed and wrongly nested
+wrapper; text that fewer than LEAST distinct pages of a template have is content; unclosed and wrongly nested
 tags are repaired in the manner of browsers; repeated rows are extracted each; an empty table gives no rows;
 further columns are left out.
 """
 
 from __future__ import annotations
 
+import hashlib
 import html as entities
 import pickle
 import re
+from collections import Counter
 from collections.abc import Iterator
 from itertools import groupby
 
@@ -33,9 +37,13 @@ from pyspark.sql import functions as F
 
 from .scratch import Workspace
 
-#: Pages of a host that its wrapper is induced from, and the fewest that can make one.
-SAMPLE, LEAST = 8, 4
-#: Levels of the trees that are aligned; pages nested deeper have no template nodes below.
+#: The fewest pages that make a text template, and the least share of the pages with texts at its path.
+LEAST, SHARE = 4, 0.8
+#: Least share of paired nodes of two shapes that are one template.
+ALIKE = 0.75
+#: Pages whose counted nodes are in memory at once.
+SLICE = 500
+#: Levels of the trees that are compared and counted; pages nested deeper have no template nodes below.
 DEPTH = 150
 HOST = r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#@]*@)?([^/:?#]*)"
 
@@ -238,51 +246,165 @@ def tree_match(a: tuple, b: tuple) -> tuple[int, list]:
     return 1 + best[rows][cols], texts
 
 
+def shape(node: Node, depth: int = DEPTH) -> tuple:
+    """(name and classes, distinct shapes of the block elements below) of a tree: what pages of a template share."""
+    name = node.tag
+    if "class" in node.marks:
+        words = {w for m in _ATTR.finditer(node.marks) if m[1].lower() == "class" for w in _WORD.findall((m[2] or m[3] or m[4] or "").lower())}
+        name = ".".join([name, *sorted(words)])
+    below, todo = set(), list(node.kids) if depth else []
+    while todo:
+        kid = todo.pop()
+        if isinstance(kid, Node):
+            if kid.tag in BLOCK:
+                below.add(shape(kid, depth - 1))
+            else:
+                todo += kid.kids
+    return name, tuple(sorted(below))
+
+
+def _nodes(x: tuple) -> int:
+    return 1 + sum(map(_nodes, x[1]))
+
+
+def templates(shapes: list[tuple[int, int, tuple]]) -> dict[int, int]:
+    """Template number of each shape of a host from (pages, signature, shape): a shape joins the first template,
+    in order of pages, whose leading shape it is alike."""
+    leaders: list[tuple[int, tuple]] = []
+    found = {}
+    for _, signature, x in sorted(shapes, key=lambda r: (-r[0], r[1])):
+        size = _nodes(x)
+        for k, (other, y) in enumerate(leaders):
+            least = ALIKE * (size + other) / 2
+            if min(size, other) >= least and tree_match(x, y)[0] >= least:
+                found[signature] = k
+                break
+        else:
+            found[signature] = len(leaders)
+            leaders.append((size, x))
+    return found
+
+
+def texts(root: Node) -> set[tuple[str, str]]:
+    """Distinct (path, text) of a tree down to DEPTH, without blank texts."""
+    out, todo = set(), [(root, "", 0)]
+    while todo:
+        node, path, depth = todo.pop()
+        for kid in node.kids:
+            if not isinstance(kid, str):
+                if depth < DEPTH:
+                    todo.append((kid, f"{path}/{kid.tag}", depth + 1))
+            elif text := _SPACE.sub(" ", kid).strip():
+                out.add((path, text))
+    return out
+
+
 def induce(pages: list[str]) -> frozenset:
-    """Constant (path, text) nodes of distinct pages of a host; empty without enough of them."""
-    pages = sorted(set(pages))
-    if len(pages) < LEAST:
-        return frozenset()
-    trees = [skeleton(parse(p)) for p in pages]
-    same: set | None = None
-    for other in trees[1:]:
-        pairs = tree_match(trees[0], other)[1]
-        still = {(p.removeprefix("/#page"), x) for p, x, y in pairs if x == y}
-        same = still if same is None else same & still
-    return frozenset(same or ())
-
-
-def _inducer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Constant (path, text) nodes of distinct pages of one template: in memory what ``wrappers`` counts."""
+    seen = [texts(parse(p)) for p in set(pages)]
+    having, aligned = Counter(x for s in seen for x in s), Counter(p for s in seen for p in {p for p, _ in s})
+    return frozenset(x for x, n in having.items() if n >= LEAST and n >= SHARE * aligned[x[0]])
+
+
+def _hash(text: str, size: int) -> bytes:
+    return hashlib.blake2b(text.encode("utf-8", "surrogatepass"), digest_size=size).digest()
+
+
+def _long(text: str) -> int:
+    return int.from_bytes(_hash(text, 8), "big", signed=True)
+
+
+class Constant(frozenset):
+    """Constant nodes by digest, asked by (path, text)."""
+
+    def __contains__(self, node: object) -> bool:
+        return super().__contains__(_hash("\0".join(node), 16))
+
+
+FACTS = "host string, h1 bigint, h2 bigint, signature bigint, shape binary, paths array<bigint>, nodes array<binary>"
+
+
+def _facts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Signature, shape and node digests of every page; a path's own row has an empty digest."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, SLICE):
+            part = batch.slice(at, SLICE)
+            signatures, shapes, paths, nodes = [], [], [], []
+            for page in part.column("html").to_pylist():
+                root = parse(page)
+                x = shape(root)
+                signatures.append(_long(repr(x)))
+                shapes.append(pickle.dumps(x))
+                found = texts(root)
+                number = {p: _long(p) for p, _ in found}
+                paths.append([*number.values(), *(number[p] for p, _ in found)])
+                nodes.append([b""] * len(number) + [_hash(f"{p}\0{t}", 16) for p, t in found])
+            yield pa.RecordBatch.from_arrays(
+                [part.column("host"), part.column("h1"), part.column("h2"), pa.array(signatures, pa.int64()), pa.array(shapes, pa.binary()),
+                 pa.array(paths, pa.list_(pa.int64())), pa.array(nodes, pa.list_(pa.binary()))],
+                names=["host", "h1", "h2", "signature", "shape", "paths", "nodes"])
+
+
+def _grouper(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for r in batch.to_pylist():
+            found = templates([(k["n"], k["signature"], pickle.loads(k["shape"])) for k in r["shapes"]])
+            yield pa.RecordBatch.from_arrays([pa.array([r["host"]] * len(found), pa.string()), pa.array(list(found), pa.int64()),
+                                              pa.array(list(found.values()), pa.int32())], names=["host", "signature", "template"])
+
+
+def _binder(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         rows = batch.to_pylist()
-        made = [(r["host"], induce([h for h in r["pages"] if h])) for r in rows]
-        made = [(h, pickle.dumps(w)) for h, w in made if w]
-        yield pa.RecordBatch.from_arrays([pa.array([m[0] for m in made], pa.string()), pa.array([m[1] for m in made], pa.binary())], names=["host", "wrapper"])
+        made = []
+        for r in rows:
+            constant: dict[int, set] = {}
+            for c in r["constant"]:
+                constant.setdefault(c["template"], set()).add(c["node"])
+            made.append(pickle.dumps(({k["signature"]: k["template"] for k in r["known"] if k["template"] in constant},
+                                      {t: Constant(n) for t, n in constant.items()})))
+        yield pa.RecordBatch.from_arrays([pa.array([r["host"] for r in rows], pa.string()), pa.array(made, pa.binary())], names=["host", "wrapper"])
 
 
 def wrappers(space: Workspace, pages: DataFrame) -> DataFrame:
-    """(host, wrapper) from SAMPLE pages a host: the lowest hash in each of SAMPLE hash classes."""
-    dealt = (pages.where("host <> '' AND html IS NOT NULL").select("host", F.xxhash64("host", "url", "page_id").alias("rank"))
-             .groupBy("host", F.pmod("rank", F.lit(SAMPLE)).alias("turn")).agg(F.min("rank").alias("rank")))
-    chosen = space.put(dealt.select(F.col("host").alias("h"), "rank"), "chosen")
-    picked = (pages.withColumn("rank", F.xxhash64("host", "url", "page_id")).join(chosen, "rank").where("host = h")
-              .groupBy("host", "rank").agg(F.min("html").alias("html"))
-              .groupBy("host").agg(F.array_sort(F.collect_list("html")).alias("pages")))
-    return space.put(picked.mapInArrow(_inducer, "host string, wrapper binary"), "wrappers")
+    """(host, wrapper) from all distinct pages of every host."""
+    every = pages.where("host <> '' AND html IS NOT NULL").select("host", F.xxhash64(F.lit(1), "html").alias("h1"), F.xxhash64(F.lit(2), "html").alias("h2"), "html")
+    facts = space.put(every.mapInArrow(_facts, FACTS).groupBy("host", "h1", "h2").agg(
+        *[F.first(c).alias(c) for c in ("signature", "shape", "paths", "nodes")]), "facts")
+    kinds = facts.groupBy("host", "signature").agg(F.count(F.lit(1)).alias("n"), F.first("shape").alias("shape"))
+    known = space.put(kinds.groupBy("host").agg(F.collect_list(F.struct("n", "signature", "shape")).alias("shapes"))
+                      .mapInArrow(_grouper, "host string, signature bigint, template int"), "templates")
+    nodes = facts.join(known, ["host", "signature"]).select("host", "template", F.explode(F.arrays_zip("paths", "nodes")).alias("x"))
+    seen = space.put(nodes.groupBy("host", "template", F.col("x.paths").alias("path"), F.col("x.nodes").alias("node"))
+                     .agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= LEAST), "seen")
+    aligned = seen.where("length(node) = 0").select("host", "template", "path", F.col("n").alias("aligned"))
+    constant = (seen.where("length(node) > 0").join(aligned, ["host", "template", "path"]).where(F.col("n") >= F.col("aligned") * SHARE)
+                .groupBy("host").agg(F.collect_list(F.struct("template", "node")).alias("constant")))
+    of_host = known.groupBy("host").agg(F.collect_list(F.struct("signature", "template")).alias("known"))
+    made = space.put(constant.join(of_host, "host").select("host", "constant", "known").mapInArrow(_binder, "host string, wrapper binary"), "wrappers")
+    space.drop("facts", "templates", "seen")
+    return made
 
 
 def _extractor(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    known: dict[str, frozenset] = {}
+    known: dict[str, tuple[dict, dict]] = {}
     for batch in batches:
-        texts = []
+        found = []
         for host, wrapper, page in zip(*(batch.column(c).to_pylist() for c in ("host", "wrapper", "html"))):
-            if wrapper is not None and host not in known:
-                if len(known) > 1000:
-                    known.clear()
-                known[host] = pickle.loads(wrapper)
-            texts.append("\n".join(blocks(parse(page), known[host] if wrapper is not None else frozenset())) if page else "")
-        yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), pa.array(texts, pa.string()),
-                                          pa.array([len(t) for t in texts], pa.int64())], names=["page_id", "url", "text", "n_chars"])
+            if not page:
+                found.append("")
+                continue
+            root, constant = parse(page), frozenset()
+            if wrapper is not None:
+                if host not in known:
+                    if len(known) > 1000:
+                        known.clear()
+                    known[host] = pickle.loads(wrapper)
+                kinds, constants = known[host]
+                constant = constants.get(kinds.get(_long(repr(shape(root)))), constant)
+            found.append("\n".join(blocks(root, constant)))
+        yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), pa.array(found, pa.string()),
+                                          pa.array([len(t) for t in found], pa.int64())], names=["page_id", "url", "text", "n_chars"])
 
 
 def extract(spark: SparkSession, pages: DataFrame) -> DataFrame:

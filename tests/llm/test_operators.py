@@ -241,6 +241,23 @@ def test_wrapper_drops_what_pages_share():
     assert same == 8 and sorted((x, y) for _, x, y in texts) == [("a", "a"), ("b", "c"), ("x", "x")]
 
 
+def test_wrappers_of_two_templates(spark):
+    """Two templates on one host without article elements; a passage on few pages is content."""
+    rows, want = [], {}
+    for i in range(60):
+        story, passage = f"Story number {i} is about {i * 7}", "A passage that some pages quote"
+        if i % 10:
+            quote = f"<p>{passage}</p>" if i < 30 else ""
+            page = f"<body><div>Daily News of Everywhere</div><div><p>{story}</p>{quote}<p>Read more stories here</p></div></body>"
+        else:
+            quote = ""
+            page = f"<body><table><tr><td>Market prices of today</td></tr><tr><td><h2>{story}</h2></td></tr></table><div>All rights with us</div></body>"
+        rows.append((i, f"http://two.example/{i}", page))
+        want[i] = f"{story}\n{passage}" if quote else story
+    got = html_extract.extract(spark, spark.createDataFrame(rows + rows[:1] * 40, "page_id long, url string, html string"))
+    assert {r.page_id: r.text for r in got.collect()} == want
+
+
 def test_html_on_tables(spark):
     import html
 
