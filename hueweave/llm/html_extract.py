@@ -29,7 +29,6 @@ import pickle
 import re
 from collections import Counter
 from collections.abc import Iterator
-from itertools import groupby
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -216,34 +215,47 @@ def skeleton(node: Node, depth: int = DEPTH) -> tuple:
 def tree_match(a: tuple, b: tuple) -> tuple[int, list]:
     """Simple tree matching: (paired nodes, [(path, text of a, text of b)] of the best alignment).
 
-    Runs of equal neighbours align as one child, member by member, so long lists stay cheap."""
+    Children align one by one; among alignments of equally many nodes, one with the most equal texts is taken."""
+    score, pairs = _match(a, b)
+    return score // _NODE, pairs
+
+
+#: Score of a paired node; an equal text scores one more.
+_NODE = 1 << 32
+
+
+def _match(a: tuple, b: tuple) -> tuple[int, list]:
     if a[0] != b[0]:
         return 0, []
     if a[0] == "#text":
-        return 1, [("", a[1], b[1])]
-    fa = [(k, list(g)) for k, g in groupby(a[1], key=lambda x: x[0])]
-    fb = [(k, list(g)) for k, g in groupby(b[1], key=lambda x: x[0])]
-    rows, cols = len(fa), len(fb)
+        return _NODE + (a[1] == b[1]), [("", a[1], b[1])]
+    # equal children at both ends pair with one another in some best alignment
+    xs, ys = a[1], b[1]
+    low, most = 0, min(len(xs), len(ys))
+    while low < most and xs[low] == ys[low]:
+        low += 1
+    high = 0
+    while high < most - low and xs[-1 - high] == ys[-1 - high]:
+        high += 1
+    ends = [_match(x, x) for x in [*xs[:low], *xs[len(xs) - high:]]]
+    xs, ys = xs[low:len(xs) - high], ys[low:len(ys) - high]
+    rows, cols = len(xs), len(ys)
     best = [[0] * (cols + 1) for _ in range(rows + 1)]
     kept: dict[tuple[int, int], list] = {}
     for i in range(1, rows + 1):
         for j in range(1, cols + 1):
-            score = 0
-            if fa[i - 1][0] == fb[j - 1][0]:
-                pairs = [tree_match(x, y) for x, y in zip(fa[i - 1][1], fb[j - 1][1])]
-                score = sum(p[0] for p in pairs)
-                kept[i, j] = [t for p in pairs for t in p[1]]
+            score, kept[i, j] = _match(xs[i - 1], ys[j - 1])
             best[i][j] = max(best[i - 1][j], best[i][j - 1], best[i - 1][j - 1] + score)
-    texts, i, j = [], rows, cols
+    texts, i, j = [t for e in ends for t in e[1]], rows, cols
     while i and j:
         if best[i][j] == best[i - 1][j]:
             i -= 1
         elif best[i][j] == best[i][j - 1]:
             j -= 1
         else:
-            texts += [(f"/{a[0]}{p}", x, y) for p, x, y in kept[i, j]]
+            texts += kept[i, j]
             i, j = i - 1, j - 1
-    return 1 + best[rows][cols], texts
+    return _NODE + sum(e[0] for e in ends) + best[rows][cols], [(f"/{a[0]}{p}", x, y) for p, x, y in texts]
 
 
 def shape(node: Node, depth: int = DEPTH) -> tuple:

@@ -258,6 +258,17 @@ def test_wrappers_of_two_templates(spark):
     assert {r.page_id: r.text for r in got.collect()} == want
 
 
+def test_optional_sibling_shifts_nothing():
+    tree = lambda *texts: html_extract.skeleton(html_extract.parse("".join(f"<div>{t}</div>" for t in texts)))
+    for a, b in ((("menu", "notice", "one", "legal"), ("menu", "two", "legal")), (("top", "menu", "x", "legal", "1"), ("menu", "y", "legal", "2"))):
+        for x, y in ((a, b), (b, a)):
+            same, pairs = html_extract.tree_match(tree(*x), tree(*y))
+            assert same == 1 + 2 * min(len(a), len(b)) and {("menu", "menu"), ("legal", "legal")} <= {(p, q) for _, p, q in pairs}
+    # a pair by position would find two nodes less
+    both = [html_extract.skeleton(html_extract.parse(h)) for h in ("<div>n</div><div><p>a</p></div>", "<div><p>a</p></div>")]
+    assert html_extract.tree_match(*both)[0] == 4
+
+
 def test_html_on_tables(spark):
     import html
 
