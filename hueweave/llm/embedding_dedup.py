@@ -32,7 +32,7 @@ from .components import components
 from .scratch import Workspace
 
 THRESHOLD = 0.95
-WIDTH, MISS, EXTRA = 2.0, 0.01, 4
+WIDTH, MISS, EXTRA = 2.0, 1e-4, 4
 BLOCK = 1000
 SEED = 20240101
 

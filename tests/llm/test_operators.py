@@ -114,6 +114,22 @@ def test_embedding_recall_at_the_threshold(spark):
     assert got.where("n_links = 1").count() >= 0.95 * 600
 
 
+def planted_pairs(spark, pairs, cosine):
+    rng, rows = np.random.default_rng(11), []
+    for k in range(pairs):
+        a, b = rng.standard_normal(64), rng.standard_normal(64)
+        a /= np.linalg.norm(a)
+        b -= (a @ b) * a
+        b /= np.linalg.norm(b)
+        rows += [(2 * k, a.tolist()), (2 * k + 1, (cosine * a + np.sqrt(1 - cosine ** 2) * b).tolist())]
+    return spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+
+
+def test_isolated_pairs_are_hardly_lost(spark):
+    got = embedding_dedup.near_duplicates(spark, planted_pairs(spark, 2000, 0.9501))
+    assert got.where("n_links = 1").count() >= 0.999 * 4000
+
+
 def test_tokens_equal_the_library(spark):
     from tokenizers import Tokenizer
 
