@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import product
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -9,24 +11,30 @@ from ..functions.colour import PURE
 from . import edges as ed
 
 
+def side(half: DataFrame, a: int, b: int, r: int, q: int, seed: int = 7, method: str = "hash") -> DataFrame:
+    """(cell, u, v): canonical edges at every cell where they can join members a and b, 0 <= a < b < r; q^(r-2) copies."""
+    free = [sum(d * q ** (r - 1 - k) for k, d in zip((k for k in range(r) if k not in (a, b)), digits)) for digits in product(range(q), repeat=r - 2)]
+    digit = lambda c, k: (PURE[method](F.col(c), q, seed) - 1).cast("long") * q ** (r - 1 - k)
+    return half.withColumn("base", digit("u", a) + digit("v", b)).select(
+        "u", "v", "base", F.explode(F.array(*[F.lit(x).cast("long") for x in free])).alias("free")).select((F.col("base") + F.col("free") + 1).alias("cell"), "u", "v")
+
+
 def enumerate_cliques(e: DataFrame, r: int, q: int = 2, seed: int = 7, method: str = "hash") -> DataFrame:
     """(members): ascending vertex arrays of all r-cliques, r >= 2.
 
-    The cell of a clique is the tuple of its members' colours; q^r cells.  Growing one member at a time, a
-    partial clique and an edge (u, v) meet under the colours of u and v and the ends themselves; the colours
-    split a hub's edges over q keys.
+    The cell of a clique is the tuple of its members' colours; q^r cells.  Every edge is sent to the cells of each
+    pair of sides, and the joins meet inside a cell: a hub's edges are split over the colours of the other members.
     """
     if r < 2:
         raise ValueError("r must be at least 2")
     half = ed.canonicalise(e)
-    colour = lambda c: PURE[method](F.col(c), q, seed)
-    grown = half.select(F.col("u").alias("m1"), F.col("v").alias("m2"))
-    for n in range(3, r + 1):
-        last, new = f"m{n - 1}", f"m{n}"
-        step = half.select(F.col("u").alias(last), F.col("v").alias(new)).withColumn("cu", colour(last))
-        grown = grown.withColumn("cu", colour(last)).join(step, ["cu", last]).drop("cu")
-        for k in range(1, n - 1):
-            grown = grown.join(half.select(F.col("u").alias(f"m{k}"), F.col("v").alias(new)), [f"m{k}", new], "left_semi")
+    at = lambda a, b: side(half, a, b, r, q, seed, method).select(
+        "cell", F.col("u").alias(f"m{a + 1}"), F.col("v").alias(f"m{b + 1}"))
+    grown = at(0, 1)
+    for n in range(2, r):
+        grown = grown.join(at(n - 1, n), ["cell", f"m{n}"])
+        for k in range(n - 1):
+            grown = grown.join(at(k, n), ["cell", f"m{k + 1}", f"m{n + 1}"], "left_semi")
     return grown.select(F.array(*[F.col(f"m{k}") for k in range(1, r + 1)]).alias("members"))
 
 

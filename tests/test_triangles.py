@@ -159,6 +159,14 @@ def test_cliques(spark):
         cliques.enumerate_cliques(e, 1)
 
 
+def test_clique_edges_go_to_cells(spark):
+    """A hub's edges are dealt over cells, q^(r-2) copies for each pair of sides."""
+    half = edges.canonicalise(graph(spark, [(0, i) for i in range(1, 101)]))
+    got = cliques.side(half, 0, 1, 4, 2).groupBy("u", "cell").count().collect()
+    assert sum(r["count"] for r in got) == 4 * 100 and len(got) == 8 and max(r["count"] for r in got) < 75
+    assert cliques.side(half, 1, 3, 4, 3).count() == 9 * 100
+
+
 def test_balanced_colour_sizes(spark):
     sizes = [r["count"] for r in colour.balanced_colour(spark.range(1000).toDF("i"), 7).groupBy("colour").count().collect()]
     assert sum(sizes) == 1000 and max(sizes) - min(sizes) <= 1 and len(sizes) == 7
