@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import time
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import triplets
@@ -14,6 +14,9 @@ from . import edges as ed
 from . import local, placement, randomized
 
 
+#: Largest over mean degree from which a graph counts as skewed.
+SKEWED = 8.0
+
 #: Triangles of the given tables' graphs at scale 0.001, 0.01 and 0.1, counted by another engine.
 EXPECTED = {
     "part_copurchase": (125_968, 413_718, 1_884_488), "supplier_cosupply": (120, 161_700, 124_470_598), "trade_tripartite": (50_463, 591_627, 1_359_210),
@@ -101,6 +104,32 @@ def profile(edges: DataFrame) -> DataFrame:
                    F.coalesce(F.sum((F.col("deg") * (F.col("deg") - 1) / 2).cast("long")), F.lit(0)).alias("wedges"))
 
 
+def skew_class(max_over_mean: Column) -> Column:
+    """'high' where the largest degree is at least SKEWED times the mean."""
+    return F.when(max_over_mean >= SKEWED, "high").otherwise("low")
+
+
+def full_profile(edges: DataFrame, triangles: DataFrame, kind: str = "undirected") -> DataFrame:
+    """One row: n, m, kind, max_deg, wedges, skew, triangles: what a table of data sets lists."""
+    p = profile(edges)
+    mean = 2 * F.col("m") / F.greatest(F.col("n"), F.lit(1))
+    return p.crossJoin(triangles.agg(F.count(F.lit(1)).alias("triangles"))).select(
+        "n", "m", F.lit(kind).alias("kind"), "max_deg", "wedges", skew_class(F.col("max_deg") / mean).alias("skew"), "triangles")
+
+
+def load_against_expected(cells: DataFrame, m: int, q: int) -> DataFrame:
+    """(machine, edges, expected, ratio) of the half form: measured copies over m / q^2 for every different side of the cell."""
+    c1, c2, c3 = triplets.decode(F.col("machine"), q)
+    expected = F.when((c1 == c2) & (c2 == c3), expected_cell_edges(m, q, True, "half")).otherwise(expected_cell_edges(m, q, False, "half"))
+    return rows_per_cell(cells, q).withColumn("expected", expected).withColumn("ratio", F.when(F.col("expected") > 0, F.col("edges") / F.col("expected")).otherwise(0.0))
+
+
+def theory(spark: SparkSession, n: int, m: int, ks: tuple[int, ...]) -> DataFrame:
+    """(k, edge_bound, triangle_bound, linear_regime) of a graph for each number of machines."""
+    rows = [(k, float(edge_bound(n, m, k)), float(triangle_bound(n, m, k)), linear_regime(n, m, k)) for k in ks]
+    return spark.createDataFrame(rows, "k long, edge_bound double, triangle_bound double, linear_regime boolean")
+
+
 # --- closed forms --------------------------------------------------------------------------------
 
 def replication(variant: str, m: int, same: int, q: int) -> int:
@@ -149,18 +178,24 @@ def seed_sweep(e: DataFrame, q: int, seeds: list[int], method: str = "hash") ->
 
 def cell_times(e: DataFrame, q: int, seed: int = 7) -> list[tuple[int, float, int]]:
     """(cell, seconds, triangles) of every cell run alone, one after the other; q^3 runs."""
-    rows, form = randomized.cells(e, q, seed)
+    rows, _ = randomized.cells(e, q, seed)
     rows = rows.persist()
     rows.count()
     out = []
     for machine in range(1, q ** 3 + 1):
         start = time.perf_counter()
-        n = local.enumerate_cell(rows, machine, q, form).count()
+        n = local.enumerate_cell(rows, machine, q).count()
         out.append((machine, time.perf_counter() - start, n))
     rows.unpersist()
     return out
 
 
+def times_in_one_run(e: DataFrame, q: int, seed: int = 7, canonical: bool = False) -> DataFrame:
+    """(machine, seconds, triangles): every cell's own time inside one parallel run of the kernel, a task a cell."""
+    rows, _ = randomized.cells(e, q, seed, canonical=canonical)
+    return local.kernel_cells(rows, q, timed=True)
+
+
 def timed(df: DataFrame) -> float:
     """Seconds to run a plan to its end."""
     start = time.perf_counter()

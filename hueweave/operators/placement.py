@@ -44,8 +44,12 @@ def colour_edges_inline(e: DataFrame, q: int, seed: int = 7, method: str = "hash
     return e.select(a.alias("i"), b.alias("j"), PURE[method](a, q, seed).alias("i_colour"), PURE[method](b, q, seed).alias("j_colour"))
 
 
+#: Up to so many colours the cells of an edge are written out as columns, which stay in compiled code.
+WRITTEN_OUT = 64
+
+
 def _each(q: int, f) -> Column:
-    return F.transform(F.sequence(F.lit(1), F.lit(q)), f)
+    return F.array(*[f(F.lit(x)) for x in range(1, q + 1)]) if q <= WRITTEN_OUT else F.transform(F.sequence(F.lit(1), F.lit(q)), f)
 
 
 def _fan_out(pe: DataFrame, cells: Column) -> DataFrame:
@@ -53,8 +57,10 @@ def _fan_out(pe: DataFrame, cells: Column) -> DataFrame:
 
 
 def collect_union(pe: DataFrame, triplets: DataFrame) -> DataFrame:
-    """Full arcs by three joins with the triplet table and a set union."""
-    t = F.broadcast(triplets)  # q^3 rows
+    """Full arcs by three joins with the triplet table and a set union.
+
+    The table has q^3 rows; Spark ships it while it is small and shuffles by the colours beyond that."""
+    t = triplets
     roles = (("i < j", ("c1", "c2")), ("i < j", ("c2", "c3")), ("i > j", ("c3", "c1")))
     out = None
     for keep, (x, y) in roles:

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 
 from ..functions import triplets
 from ..functions.colour import PURE, balanced_colour, rand_colour
-from . import edges, layout, local, placement
+from . import edges, layout, local, placement, sizes
 
 COLLECT = {"half": ("half", placement.collect_half), "fanout": ("full", placement.collect_fanout),
            "induced": ("induced", placement.collect_induced), "multiset": ("multiset", placement.collect_multiset)}
@@ -39,27 +39,35 @@ def cells(e: DataFrame, q: int, seed: int = 7, colouring: str = "hash", collect:
 
 def enumerate_triangles(e: DataFrame, q: int = 2, seed: int = 7, colouring: str = "hash", collect: str = "half", local_method: str = "join",
                         mode: str = "undirected", with_cell: bool = False, path: str | None = None, partitions: int | None = None,
-                        canonical: bool = False) -> DataFrame:
+                        canonical: bool = False, most_rows: int | None = None) -> DataFrame:
     """Every triangle of ``e`` once: (v1, v2, v3), with its cell if asked for.
 
     colouring: hash, md5, rand (needs ``path``), balanced.  collect: half, fanout, union, induced, multiset.
-    local_method: join, triplet_join, kernel, sides (joins of sides collected one by one).  mode: undirected, ascending_cycle (directed cycles u > v > w > u
+    local_method: join, triplet_join, kernel, sides.  mode: undirected, ascending_cycle (directed cycles u > v > w > u
     with u < v < w), cycle (directed cycles of both rotations, smallest vertex first).  The result doesn't
-    depend on colouring, collect, local_method or seed; ``partitions`` sends cells to partitions of their own.
+    depend on colouring, collect, local_method or seed.
+
+    Edges move once, to ``partitions`` partitions (one a cell, if not given) by cell number; the joins inside cells add no
+    exchange.  In the half form ``join`` collects each side on its own, as ``sides`` does.
     ``canonical`` says that ``e`` holds each edge once as (u, v), u < v, and saves the shuffle that would see to it.
+    ``most_rows`` raises q until no cell has more rows, in a counting pass of its own.
     """
-    if local_method == "sides":
-        if mode != "undirected" or collect != "half" or partitions:
-            raise ValueError("sides are collected one by one in the half form, without a cell table to lay out")
-        found = local.join_sides(coloured(edges.half_edges(e, canonical), q, seed, colouring, path), q)
+    if local_method not in ("join", "sides", "triplet_join", "kernel"):
+        raise ValueError(f"unknown local method {local_method}")
+    if most_rows is not None:
+        q = sizes.fitting_q(e, q, most_rows, seed, PURE.get(colouring) and colouring or "hash", canonical)
+    half_form = mode == "undirected" and collect == "half"
+    if local_method == "sides" and not half_form:
+        raise ValueError("sides are collected one by one in the half form of undirected graphs")
+    if half_form and local_method in ("join", "sides"):
+        found = local.join_sides(coloured(edges.half_edges(e, canonical), q, seed, colouring, path), q, partitions)
         return found.select("machine", *local.OUT) if with_cell else found.select(*local.OUT)
     rows, form = cells(e, q, seed, colouring, collect, mode, path, canonical)
-    if partitions:
-        rows = layout.by_cell(rows, q ** 3, partitions)
     if local_method == "kernel":
         if form != "half":
             raise ValueError("the kernel works on the half form")
-        found = local.kernel_cells(rows, q)
+        found = local.kernel_cells(rows, q, partitions)
     else:
-        found = local.join_cells(rows, q, form, triplets.table(e.sparkSession, q) if local_method == "triplet_join" else None)
+        table = triplets.table(e.sparkSession, q) if local_method == "triplet_join" else None
+        found = local.join_cells(layout.by_cell(rows, q ** 3, partitions), q, form, table)
     return found.select("machine", *local.OUT) if with_cell else found.select(*local.OUT)

@@ -47,14 +47,14 @@ def two_join_tables(first: DataFrame, second: DataFrame) -> DataFrame:
     return close(_side(first, "v1", "v2").join(_side(second, "v2", "v3"), "v2"), second)
 
 
-def rebalanced(e: DataFrame, how: str = "round_robin", partitions: int | None = None, heavy: int = 1000) -> DataFrame:
+def rebalanced(e: DataFrame, how: str = "round_robin", partitions: int | None = None, heavy: int = 1000, canonical: bool = False) -> DataFrame:
     """Two joins after a balancing step.
 
     round_robin: rows are spread evenly first, without a key.  wedge_salt: centres with more than ``heavy``
     paths get salts in proportion to their paths; first sides are dealt over the salts and second sides
     copied to each, so that no task forms much more than its share.
     """
-    half = ed.canonicalise(e)
+    half = ed.half_edges(e, canonical)
     if how == "round_robin":
         n = partitions or int(e.sparkSession.conf.get("spark.sql.shuffle.partitions"))
         even = half.repartition(n)
@@ -71,9 +71,9 @@ def rebalanced(e: DataFrame, how: str = "round_robin", partitions: int | None =
     return close(left.join(right, ["v2", "salt"]), half)
 
 
-def home_local(e: DataFrame, k: int, seed: int = 7, method: str = "hash") -> DataFrame:
+def home_local(e: DataFrame, k: int, seed: int = 7, method: str = "hash", canonical: bool = False) -> DataFrame:
     """(machine, v1, v2, v3) as found on each vertex's home from its neighbourhood: up to three copies of a triangle."""
-    half = ed.canonicalise(e)
+    half = ed.half_edges(e, canonical)
     arcs = home_machine(ed.symmetrise(half), k, seed, method)
     left = arcs.select("machine", F.col("i").alias("c"), F.col("j").alias("a"))
     pairs = left.join(arcs.select("machine", F.col("i").alias("c"), F.col("j").alias("b")), ["machine", "c"]).where("a < b")
@@ -82,9 +82,9 @@ def home_local(e: DataFrame, k: int, seed: int = 7, method: str = "hash") -> Dat
     return closed.select("machine", s[0].alias("v1"), s[1].alias("v2"), s[2].alias("v3"))
 
 
-def degree_ordered(e: DataFrame) -> DataFrame:
+def degree_ordered(e: DataFrame, canonical: bool = False) -> DataFrame:
     """Two joins with edges directed from lower to higher (degree, id): no centre has more than sqrt(2m) out-edges."""
-    half = ed.canonicalise(e)
+    half = ed.half_edges(e, canonical)
     deg = ed.degrees(half)
     both = (half.join(deg.select(F.col("i").alias("u"), F.col("deg").alias("du")), "u").join(deg.select(F.col("i").alias("v"), F.col("deg").alias("dv")), "v"))
     keep = F.struct("du", "u") < F.struct("dv", "v")

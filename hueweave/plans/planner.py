@@ -4,11 +4,14 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..operators import edges as ed
-from ..operators import measures
+from ..operators import local, measures, randomized, standard
+from ..operators.sizes import fitting_q, largest_cell
+
+__all__ = ["Choice", "Stats", "choose", "fitting_q", "largest_cell", "planned", "prune_pendant", "run_waves", "stats", "wave_filter"]
 
 
 @dataclass(frozen=True)
@@ -51,9 +54,32 @@ def choose(s: Stats, cores: int, memory_rows: int = 20_000_000) -> Choice:
     return Choice("standard" if moved >= plain else "randomized", q, plain, moved, max(1, -(-moved // (memory_rows * max(cores, 1)))))
 
 
-def wave_filter(q: int, waves: int, wave: int):
-    """Condition that keeps the cells of one wave, for running cells in rounds."""
-    return (F.col("machine") - 1) % waves == wave
+def wave_filter(q: int, waves: int, wave: int) -> Column:
+    """Condition that keeps the cells of one wave: consecutive cells, which share first colours and so their edges."""
+    size = -(-q ** 3 // waves)
+    return F.floor((F.col("machine") - 1) / size) == wave
+
+
+def run_waves(e: DataFrame, q: int, waves: int, path: str, seed: int = 7, canonical: bool = False, method: str = "hash") -> DataFrame:
+    """All triangles, cell by cell in ``waves`` rounds: each round collects the edges of its cells only, and its triangles are
+    written below ``path`` before the next begins.  So the shuffle on disk is bounded by a round, and a run that was
+    broken off goes on behind its last finished round."""
+    spark, size = e.sparkSession, -(-q ** 3 // waves)
+    pe = randomized.coloured(ed.half_edges(e, canonical), q, seed, method)
+    jvm = spark.sparkContext._jvm
+    for wave in range(-(-q ** 3 // size)):
+        done = jvm.org.apache.hadoop.fs.Path(f"{path}/wave={wave}/_SUCCESS")
+        if not done.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(done):
+            local.join_sides(pe, q, size, wave_filter(q, waves, wave)).write.mode("overwrite").parquet(f"{path}/wave={wave}")
+    return spark.read.schema("machine int, v1 long, v2 long, v3 long, wave int").parquet(path)
+
+
+def planned(e: DataFrame, cores: int, canonical: bool = False) -> DataFrame:
+    """Triangles by the method and the number of colours that ``choose`` takes for this graph."""
+    c = choose(stats(e), cores)
+    if c.method == "standard":
+        return standard.two_join(e, canonical=canonical)
+    return randomized.enumerate_triangles(e, c.q, local_method="kernel", canonical=canonical)
 
 
 def prune_pendant(edges: DataFrame, rounds: int = 1) -> DataFrame:

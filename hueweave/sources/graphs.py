@@ -6,16 +6,19 @@ Mixed graphs number their vertices ``key * 4 + kind``: 0 customer, 1 supplier, 2
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators.edges import arcs, canonicalise
 
 LINE_CHARS, LINE_DOCS = 20, (2, 50)
 NEAR = 0.3
-VECTOR_BLOCK = 256
+VECTOR_BLOCK = 2048
+GROUP = ("lo", "hi", "dim")
 
 
 def _t(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -102,22 +105,55 @@ def page_link(spark: SparkSession, d: str) -> DataFrame:
     return together(links, ["href"], "page_id")
 
 
-def _cosine(a: Column, b: Column) -> Column:
-    dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda p, r: p * r), F.lit(0.0), lambda s, v: s + v)
-    return dot(a, b) / (F.sqrt(dot(a, a)) * F.sqrt(dot(b, b)))
+def _unit(lists: pa.Array) -> np.ndarray:
+    """Equally long lists as vectors of length 1 in double precision; zero vectors stay zero."""
+    x = lists.flatten().to_numpy(zero_copy_only=False).reshape(len(lists), -1)
+    return x / np.maximum(np.sqrt((x * x).sum(axis=1, keepdims=True)), np.finfo(float).tiny)
+
+
+def _near_pairs(t: float):
+    """Kernel over rows sorted by block pair and length: the pairs of a block pair whose vectors have a cosine >= t."""
+
+    def pairs(table: pa.Table) -> pa.RecordBatch:
+        ids, x = table.column("vec_id").to_numpy(), _unit(table.column("x").combine_chunks())
+        low, high = (table.column("own").to_numpy() == table.column(c)[0].as_py() for c in ("lo", "hi"))
+        left, right = np.flatnonzero(low), np.flatnonzero(high)
+        a, b = np.nonzero(x[left] @ x[right].T >= t)
+        a, b = ids[left[a]], ids[right[b]]
+        once = a < b if (low & high).any() else np.ones(len(a), bool)
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)[once]), pa.array(np.maximum(a, b)[once])], names=["u", "v"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        now = None
+        for batch in batches:
+            keys = np.stack([batch.column(c).to_numpy() for c in GROUP], axis=1)
+            cuts = [0, *(np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1).tolist(), len(keys)]
+            for a, b in zip(cuts, cuts[1:]):
+                if b > a:
+                    if held and tuple(keys[a]) != now:
+                        yield pairs(pa.Table.from_batches(held))
+                        held = []
+                    now = tuple(keys[a])
+                    held.append(batch.slice(a, b - a))
+        if held:
+            yield pairs(pa.Table.from_batches(held))
+
+    return run
 
 
 def embedding_near(spark: SparkSession, d: str, t: float = NEAR) -> DataFrame:
-    """Vectors with cosine >= t: blocks of vectors meet pairwise by an equi-join on the block pair."""
-    v = _t(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x")).where("x IS NOT NULL AND size(x) > 0")
+    """Vectors with cosine >= t: every pair of blocks of about VECTOR_BLOCK vectors meets in one matrix product.
+
+    So low a threshold prunes nothing: all pairs are compared, n / VECTOR_BLOCK copies of a vector are sent.
+    """
+    v = _t(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
+    v = v.where("x IS NOT NULL AND size(x) > 0 AND vec_id IS NOT NULL")
     blocks = max(1, -(-v.count() // VECTOR_BLOCK))
-    own = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int")
-    meets = F.transform(F.sequence(F.lit(0), F.lit(blocks - 1)), lambda o: F.struct(F.least(o, own).alias("lo"), F.greatest(o, own).alias("hi")))
-    dealt = v.withColumn("p", F.explode(meets)).select("vec_id", "x", own.alias("own"), "p.lo", "p.hi")
-    left = dealt.select("lo", "hi", F.col("vec_id").alias("a"), F.col("x").alias("xa"), F.col("own").alias("oa"))
-    pairs = left.join(dealt.select("lo", "hi", F.col("vec_id").alias("b"), F.col("x").alias("xb"), F.col("own").alias("ob")), ["lo", "hi"])
-    pairs = pairs.where("a < b AND (lo = hi OR oa <> ob)")
-    return pairs.where(_cosine(F.col("xa"), F.col("xb")) >= t).select(F.col("a").alias("u"), F.col("b").alias("v"))
+    own = F.pmod(F.xxhash64("vec_id"), F.lit(blocks))
+    meets = F.transform(F.sequence(F.lit(0), F.lit(blocks - 1)), lambda o: F.struct(F.least(o, F.col("own")).cast("long").alias("lo"), F.greatest(o, F.col("own")).cast("long").alias("hi")))
+    dealt = v.select(F.col("vec_id").cast("long").alias("vec_id"), own.cast("long").alias("own"), "x").withColumn("p", F.explode(meets)).select("p.lo", "p.hi", F.size("x").cast("long").alias("dim"), "vec_id", "own", "x")
+    return dealt.repartition("lo", "hi").sortWithinPartitions(*GROUP).mapInArrow(_near_pairs(t), "u long, v long")
 
 
 def nation_trade(spark: SparkSession, d: str) -> DataFrame:

@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from hueweave import catalog, session, sqlfront
-from hueweave.operators import edges, layout, local, measures, randomized, standard
+from hueweave.operators import edges, layout, local, measures, randomized, sizes, standard
 from hueweave.plans import inspect, planner
 from hueweave.sources import edge_list, generators, graphs
 from hueweave.streaming import incremental
@@ -26,18 +26,54 @@ def month(spark):
 
 def test_surrogate_keys_are_even(spark):
     for k, p in ((8, 8), (27, 8), (8, 3)):
-        keys = layout.surrogate_keys(spark, k, p)
-        at = spark.createDataFrame([(int(x),) for x in keys], "x int").select(F.pmod(F.hash("x"), F.lit(p)).alias("p")).groupBy("p").count().collect()
-        assert len(set(keys)) == k and len(at) == min(p, k) and max(r["count"] for r in at) <= -(-k // p)
+        got = layout.surrogate_table(spark, k, p).select("machine", "mk", F.pmod(F.hash("mk"), F.lit(p)).alias("p")).collect()
+        assert sorted(r.machine for r in got) == list(range(1, k + 1)) and len({r.mk for r in got}) == k
+        assert all(r.p == (r.machine - 1) % p for r in got)
 
 
-def test_local_join_adds_no_exchange(spark, month):
-    cells, form = randomized.cells(month, 2, 7)
-    with session.settings(spark, {"spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.adaptive.enabled": "false", session.CO_PARTITION: "false"}):
-        laid = layout.by_cell(cells, 8, 8)
-        found = local.join_cells(laid, 2, form)
-        assert inspect.exchanges(found, required_only=True) - inspect.exchanges(laid, required_only=True) * 3 <= 0
-        assert rows(found.select("v1", "v2", "v3")) == rows(standard.two_join(month))
+@pytest.mark.parametrize("name", ["tri_randomized", "tri_randomized_sides", "tri_randomized_kernel", "tri_randomized_k27", "tri_randomized_fanout", "tri_directed_cycle"])
+def test_registered_queries_add_no_exchange_inside_cells(spark, name):
+    """The only exchanges behind the graph are the collections by cell, with the session's own settings."""
+    with session.settings(spark, {"spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.adaptive.enabled": "false"}):
+        plan = catalog.queries()[name](spark, SMALL)._jdf.queryExecution().executedPlan().toString()
+    above = plan[: plan.index("shufflepartitionidpassthrough")]
+    assert "hashpartitioning" not in above
+    assert 1 <= plan.count("shufflepartitionidpassthrough") <= 3
+    for part in plan.split("shufflepartitionidpassthrough")[:-1]:
+        # between a join and its collections there is no exchange by another key
+        assert "Join" not in part.rsplit("hashpartitioning", 1)[-1] or "hashpartitioning" not in part.split("Join")[-1]
+
+
+def test_waves_and_planned_runs(spark, month, tmp_path):
+    want = rows(standard.two_join(month))
+    path = f"file://{tmp_path}/waves"
+    first = planner.run_waves(month, 3, 4, path)
+    assert rows(first.select("v1", "v2", "v3")) == want and first.select("wave").distinct().count() > 1
+    assert rows(planner.run_waves(month, 3, 4, path).select("v1", "v2", "v3")) == want  # finished rounds are not run again
+    assert rows(planner.planned(month, 8)) == want
+
+
+def test_cells_that_fit(spark, month):
+    half = edges.canonicalise(month)
+    for q in (1, 2, 3):
+        cells, _ = randomized.cells(half, q)
+        assert sizes.largest_cell(half, q) == cells.groupBy("machine").count().agg(F.max("count")).first()[0]
+    q = sizes.fitting_q(half, 1, 200)
+    assert q > 1 and sizes.largest_cell(half, q) <= 200
+    assert rows(randomized.enumerate_triangles(half, 1, local_method="kernel", most_rows=200)) == rows(standard.two_join(half))
+    with pytest.raises(ValueError):
+        sizes.fitting_q(half, 1, 0)
+
+
+def test_times_of_one_run(spark, month):
+    got = measures.times_in_one_run(month, 2).collect()
+    assert sum(r.triangles for r in got) == standard.two_join(month).count() and all(r.seconds > 0 for r in got)
+
+
+def test_near_vectors_of_several_lengths(spark, tmp_path):
+    vectors = [(1, [1.0, 0.0]), (2, [2.0, 0.1]), (3, [1.0, 0.0, 0.0]), (4, [3.0, 0.0, 0.1]), (5, [0.0, 0.0]), (6, [0.0, 1.0]), (7, None), (8, [])]
+    spark.createDataFrame(vectors, "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    assert rows(graphs.embedding_near(spark, str(tmp_path), 0.9)) == [(1, 2), (3, 4)]
 
 
 def test_bucketed_cells_join_without_exchange(spark, month):
