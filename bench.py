@@ -14,56 +14,79 @@ import time
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 os.environ["PYTHONPATH"] = os.pathsep.join([sys.path[0], os.environ.get("PYTHONPATH", "")])
 
-from hueweave.operators import derived, measures, randomized, standard  # noqa: E402
+from hueweave.operators import derived, measures, randomized, standard, verify  # noqa: E402
 from hueweave.operators.edges import canonicalise  # noqa: E402
 from hueweave.plans import planner  # noqa: E402
 from hueweave.session import local_session  # noqa: E402
-from hueweave.sources import graphs  # noqa: E402
+from hueweave.sources import generators, graphs  # noqa: E402
 from hueweave.sources.edge_list import consume  # noqa: E402
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = int(os.environ.get("BENCH_CPUS", "8"))
-LIMIT_S = float(os.environ.get("BENCH_LIMIT_S", "120"))
+LIMIT_S = float(os.environ.get("BENCH_LIMIT_S", "60"))
 
 GRAPHS = ("part_copurchase", "customer_month", "trade_tripartite", "trade_local", "doc_line", "page_link", "event_next")
+#: Graphs on which the plain method forms many more paths than there are edges; the time limit of bench.py applies.
+DENSE = ("supplier_cosupply", "rmat", "linear", "geometric")
+#: Generated graphs at the largest sizes that one machine carries in a benchmark.
+GENERATED = {
+    "rmat": lambda spark: generators.rmat(spark, 16),
+    "linear": lambda spark: generators.linear(spark, 5000),
+    "geometric": lambda spark: generators.geometric(spark, 4000, 12288),
+}
+DIRECTED = (*graphs.DIRECTED, *GENERATED)
 
 
 def materialised(spark, name: str, where: str):
-    e = canonicalise(graphs.BUILDERS[name](spark, SF_DIR)) if name in graphs.DIRECTED else graphs.BUILDERS[name](spark, SF_DIR)
+    """The graph's canonical edges, written: every method starts from the same files."""
+    e = GENERATED[name](spark) if name in GENERATED else graphs.BUILDERS[name](spark, SF_DIR)
+    e = canonicalise(e) if name in DIRECTED else e
     path = f"{where}/{name}"
     e.write.mode("overwrite").parquet(path)
-    return spark.read.schema(e.schema).parquet(path)
+    return spark.read.schema("u long, v long").parquet(path)
 
 
-def methods(spark, e):
-    """The three methods of the comparison, and the extensions, as triangle counts."""
-    count = lambda t: derived.count(t)
+def methods(e, q: int = 2):
+    """The three methods of the comparison, and the extensions, as triangle counts; edges are canonical for all of them."""
     return {
-        "standard": lambda: count(standard.two_join(e, canonical=True)),
-        "rebalanced": lambda: count(standard.rebalanced(e)),
-        "rebalanced_salt": lambda: count(standard.rebalanced(e, "wedge_salt")),
-        "degree_ordered": lambda: count(standard.degree_ordered(e)),
-        "randomized": lambda: count(randomized.enumerate_triangles(e, 2, canonical=True)),
-        "randomized_sides": lambda: count(randomized.enumerate_triangles(e, 2, local_method="sides", canonical=True)),
-        "randomized_kernel": lambda: count(randomized.enumerate_triangles(e, 2, local_method="kernel", partitions=8, canonical=True)),
+        "standard": lambda: derived.count(standard.two_join(e, canonical=True)),
+        "rebalanced": lambda: derived.count(standard.rebalanced(e, canonical=True)),
+        "randomized": lambda: derived.count(randomized.enumerate_triangles(e, q, canonical=True)),
+        "kernel": lambda: derived.count(randomized.enumerate_triangles(e, q, local_method="kernel", canonical=True)),
+        "rebalanced_salt": lambda: derived.count(standard.rebalanced(e, "wedge_salt", canonical=True)),
+        "degree_ordered": lambda: derived.count(standard.degree_ordered(e, canonical=True)),
     }
 
 
 def experiment(spark, where: str) -> None:
-    """Time and count of each method on each graph, balance of cells, and time by number of cells."""
-    for name in (*GRAPHS, "supplier_cosupply"):
+    """Every graph: time, status and count of each method, set difference to the plain one, share and time of each cell, and
+    time and speed-up by the number of cells."""
+    for name in (*GRAPHS, *DENSE):
         e = materialised(spark, name, where)
         s = planner.stats(e)
         row = {"graph": name, "n": s.n, "m": s.m, "wedges": s.wedges, "choice": planner.choose(s, CPUS).method, "linear_regime_k8": measures.linear_regime(s.n, s.m, 8)}
-        for method, make in methods(spark, e).items():
+        for method, make in methods(e).items():
             status, seconds = measures.run_with_limit(spark, make, LIMIT_S)
             row[method] = round(seconds, 2) if status == "done" else "stop"
-        cells = measures.triangles_per_cell(randomized.enumerate_triangles(e, 2, local_method="kernel", partitions=8, with_cell=True, canonical=True), 2)
-        shares = [r.share for r in cells.collect()]
-        row["share_min"], row["share_max"] = round(min(shares), 4), round(max(shares), 4)
+        cells = measures.times_in_one_run(e, 2, canonical=True).collect()
+        total = sum(r.triangles for r in cells)
+        row["triangles"], row["shares"] = total, [round(r.triangles / max(total, 1), 4) for r in sorted(cells)]
+        row["cell_seconds"] = [round(r.seconds, 2) for r in sorted(cells)]
+        if total < 10_000_000:
+            d = verify.diff(randomized.enumerate_triangles(e, 2, canonical=True), standard.two_join(e, canonical=True)).first()
+            row["missing"], row["extra"] = d["missing"], d["extra"]
+        by_k = {}
         for q in (1, 2, 3, 4):
-            status, seconds = measures.run_with_limit(spark, lambda q=q: derived.count(randomized.enumerate_triangles(e, q, local_method="kernel", partitions=min(q ** 3, 4 * CPUS), canonical=True)), LIMIT_S)
-            row[f"kernel_k{q ** 3}"] = round(seconds, 2) if status == "done" else "stop"
+            status, seconds = measures.run_with_limit(spark, methods(e, q)["kernel"], LIMIT_S)
+            if status == "done":
+                by_k[q ** 3] = seconds
+        row["kernel_by_k"] = {k: round(v, 2) for k, v in by_k.items()}
+        row["speedup_by_k"] = {k: round(v["speedup"], 2) for k, v in measures.speedup(by_k).items()}
+        if name in DIRECTED:
+            arcs = GENERATED[name](spark) if name in GENERATED else graphs.BUILDERS[name](spark, SF_DIR)
+            for mode in ("ascending_cycle", "cycle"):
+                status, seconds = measures.run_with_limit(spark, lambda m=mode: derived.count(randomized.enumerate_triangles(arcs, 2, mode=m)), LIMIT_S)
+                row[f"directed_{mode}"] = round(seconds, 2) if status == "done" else "stop"
         print(json.dumps(row), flush=True)
 
 
@@ -79,24 +102,27 @@ def main() -> None:
             experiment(spark, f"file://{where}")
             return
         times: dict[str, float] = {}
-
-        def run(name, make):
-            start = time.perf_counter()
-            consume(make())
-            times[name] = round(time.perf_counter() - start, 3)
+        stopped: list[str] = []
+        shares: dict[str, list[float]] = {}
+        counts: dict[str, int] = {}
 
         consume(spark.range(1000).selectExpr("id % 7 AS k").groupBy("k").count())  # warm-up
-        for name in GRAPHS:
+        for name in (*GRAPHS, *DENSE):
             start = time.perf_counter()
             e = materialised(spark, name, f"file://{where}")
             times[f"build_{name}"] = round(time.perf_counter() - start, 3)
-            run(f"standard_{name}", lambda: derived.count(standard.two_join(e, canonical=True)))
-            run(f"randomized_{name}", lambda: derived.count(randomized.enumerate_triangles(e, 2, local_method="sides", canonical=True)))
-            run(f"kernel_{name}", lambda: derived.count(randomized.enumerate_triangles(e, 2, local_method="kernel", partitions=8, canonical=True)))
-        dense = materialised(spark, "supplier_cosupply", f"file://{where}")
-        run("randomized_supplier_cosupply", lambda: derived.count(randomized.enumerate_triangles(dense, 3, local_method="sides", canonical=True)))
-        run("kernel_supplier_cosupply", lambda: derived.count(randomized.enumerate_triangles(dense, 2, local_method="kernel", partitions=8, canonical=True)))
-        print(json.dumps({"metric": "triangle enumeration, all graphs", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": SF_DIR.rsplit("sf", 1)[-1]}))
+            for method in ("standard", "rebalanced", "randomized", "kernel"):
+                status, seconds = measures.run_with_limit(spark, methods(e)[method], LIMIT_S)
+                times[f"{method}_{name}"] = round(seconds, 3)
+                if status != "done":
+                    stopped.append(f"{method}_{name}")
+            start = time.perf_counter()
+            cells = sorted(measures.times_in_one_run(e, 2, canonical=True).collect())
+            times[f"cells_{name}"] = round(time.perf_counter() - start, 3)
+            counts[name] = sum(r.triangles for r in cells)
+            shares[name] = [round(r.triangles / max(counts[name], 1), 4) for r in cells]
+        print(json.dumps({"metric": "triangle enumeration, all graphs", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times,
+                          "sf": SF_DIR.rsplit("sf", 1)[-1], "stop": stopped, "triangles": counts, "shares_k8": shares}))
     finally:
         spark.stop()
         shutil.rmtree(where, ignore_errors=True)
