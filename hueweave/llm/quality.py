@@ -1,11 +1,11 @@
 """Quality: logistic regression on hashed word n-grams, trained by follow-the-regularised-leader updates.
 
 Tokens are runs of letters and digits (case kept) and runs of one punctuation sign; features are hashed
-unigrams and bigrams (a token followed by itself is one bigram for all tokens) with their share of the
-document's features as value.  Training passes a bounded
+unigrams and bigrams.  A feature that a document has counts once, over the number of all its n-grams: however often
+a text repeats its words, they add no evidence, while the text grows.  Training passes a bounded
 sample of labelled rows one document at a time with per-coordinate FTRL-proximal updates, whose L1 part
 leaves most weights at exactly zero.  A score is the sparse dot product of weights and features over the
-whole text, computed in numpy as the mean weight of the document's tokens.
+whole text.
 
 Defined cases: null and empty texts have no features and score the intercept; rows with a null ``doc_id``
 are scored and count as the text '' for the held-out rule; repeated rows are scored alike; an empty table
@@ -29,27 +29,25 @@ from .scratch import bound_arrow_batches
 #: The fit's bounded sample: so many labelled documents of each class at most.
 PER_CLASS = 4000
 BITS = 20
-PASSES = 3
+PASSES = 8
 #: FTRL-proximal: learning rate, its smoothing, L1 and L2.
 ALPHA, BETA, L1, L2 = 0.5, 1.0, 0.5, 0.1
-#: Features count SCALE times their share of the document.
-SCALE = 60.0
+#: Distinct features count SCALE over the number of the document's n-grams.
+SCALE = 200.0
 THRESHOLD = 0.3
-#: The bigram of a token and itself, whichever token it is.
-REPEAT = np.uint64(0xC3A5C85C97CB3127)
 HELD_OUT_PARTS, HELD_OUT = 5, 0
 
 
-def features(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(document, feature) of every unigram and bigram, repeats kept."""
+def features(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(document, feature) of every distinct unigram and bigram in order of documents, and every document's number of n-grams."""
     hashes, first, _, _ = textkit.shape_tokens(data, offsets)
-    doc = np.repeat(np.arange(len(offsets) - 1), np.diff(first))
-    shift = np.uint64(64 - BITS)
-    pairs = textkit.fold(hashes, 2)
-    pairs[hashes[1:] == hashes[:-1]] = REPEAT
+    size = len(offsets) - 1
+    doc = np.repeat(np.arange(size), np.diff(first))
     within = doc[1:] == doc[:-1]
-    return (np.concatenate([doc, doc[:-1][within]]),
-            np.concatenate([(hashes >> shift).astype(np.int64), (pairs[within] >> shift).astype(np.int64)]))
+    docs = np.concatenate([doc, doc[:-1][within]])
+    every = np.concatenate([hashes, textkit.fold(hashes, 2)[within]]) >> np.uint64(64 - BITS)
+    distinct = np.unique(docs << BITS | every.astype(np.int64))
+    return distinct >> BITS, distinct & ((1 << BITS) - 1), np.bincount(docs, minlength=size)
 
 
 def fit(rows: list[tuple[int, str]]) -> bytes:
@@ -57,10 +55,9 @@ def fit(rows: list[tuple[int, str]]) -> bytes:
     labels = [r[0] for r in rows]
     seen: list[tuple[np.ndarray, np.ndarray]] = []
     for _, off, data in textkit.slices(texts):
-        doc, feature = features(data, off)
-        for d, part in enumerate(np.split(feature[np.argsort(doc, kind="stable")], np.cumsum(np.bincount(doc, minlength=len(off) - 1))[:-1])):
-            ids, n = np.unique(part, return_counts=True)
-            seen.append((ids.astype(np.int32), (SCALE * n / max(1, n.sum())).astype(np.float32)))
+        doc, feature, grams = features(data, off)
+        for ids, n in zip(np.split(feature, np.searchsorted(doc, np.arange(1, len(off) - 1))), grams):
+            seen.append((ids.astype(np.int32), np.full(len(ids), SCALE / max(1, n), np.float32)))
     z, n = np.zeros((1 << BITS) + 1), np.zeros((1 << BITS) + 1)
     last = 1 << BITS  # the intercept's place
 
@@ -101,10 +98,8 @@ def score(spark: SparkSession, docs: DataFrame, model: bytes) -> DataFrame:
         for batch in batches:
             total = np.full(batch.num_rows, bias)
             for start, off, data in textkit.slices(batch.column(1)):
-                doc, feature = features(data, off)
-                size = len(off) - 1
-                n = np.bincount(doc, minlength=size)
-                total[start: start + size] += SCALE * np.bincount(doc, table[feature], size) / np.maximum(n, 1)
+                doc, feature, grams = features(data, off)
+                total[start: start + len(grams)] += SCALE * np.bincount(doc, table[feature], len(grams)) / np.maximum(grams, 1)
             score = 1 / (1 + np.exp(-np.clip(total, -60, 60)))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(score)], names=["doc_id", "score"])
 
