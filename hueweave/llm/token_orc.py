@@ -7,7 +7,9 @@ lookup by id skips files, stripes and row groups, and a scan splits by stripe.
 
 Byte-level BPE never merges across the pieces of the vocabulary's own splitting pattern, so a piece has
 the same ids wherever it stands: each worker keeps a bounded table from piece (its 64-bit hash) to ids, and
-the library encodes every new piece once.  Strings of special tokens are ordinary text.
+the library encodes every new piece once.  A document that holds the string of an added token (``<|endoftext|>``) is
+encoded by the library whole, so that such strings have the ids that the library gives them.  Two of a worker's
+million pieces have equal hashes with a probability of 1e-7.
 
 Defined cases: a null text counts as empty, and an empty text has only the end id; rows are in ascending
 ``doc_id``, nulls first, rows of one ``doc_id`` by a hash of their text; an empty table writes no rows;
@@ -107,7 +109,7 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        self.added = sorted(t.content for t in self.tokenizer.get_added_tokens_decoder().values())
         self.kinds, self.cache = _kinds(), cache
         self._forget()
 
@@ -153,6 +155,22 @@ class PieceEncoder:
 
     def encode(self, data: np.ndarray, offsets: np.ndarray, end_id: int = END_ID) -> tuple[np.ndarray, np.ndarray]:
         """UTF-8 documents -> (ids of all, each with the end id; number of ids of each)."""
+        raw = data.tobytes()
+        if not any(t.encode() in raw for t in self.added):
+            return self._by_pieces(data, offsets, end_id)
+        ids, counts = [], []
+        for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist()):
+            if any(t.encode() in raw[a:b] for t in self.added):
+                coded = self.tokenizer.encode(raw[a:b].decode("utf-8", "replace"), add_special_tokens=False).ids
+                ids.append(np.array([*coded, end_id], np.uint32))
+                counts.append(len(coded) + 1)
+            else:
+                part, n = self._by_pieces(data[a:b], np.array([0, b - a]), end_id)
+                ids.append(part)
+                counts.append(int(n[0]))
+        return np.concatenate(ids), np.array(counts, np.int64)
+
+    def _by_pieces(self, data: np.ndarray, offsets: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarray]:
         text = data.tobytes().decode("utf-8", "replace")
         points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
         heads = np.zeros(len(data) + 1, np.int64)
