@@ -6,7 +6,7 @@ finer buckets, twice, until single hashes remain.  The result is one threshold p
 itself is a filter: no sort of documents, no shuffle of texts.  Thresholds are nested: a larger budget
 keeps every document that a smaller one kept.
 
-Defined cases: a null or empty text has size 0; null sources form one source, last in order; a null
+Defined cases: a null or empty text has size 0 and is taken MOST_REPEATS times at most, like any other; null sources form one source, last in order; a null
 ``doc_id`` hashes like the text ``null``; rows that share a ``doc_id`` share a hash and are taken or left
 together; an empty table gives no rows; further columns of the input are left alone.
 """
@@ -114,12 +114,18 @@ def _sized(docs: DataFrame) -> DataFrame:
                        doc_hash(F.col("doc_id")).alias("hash"))
 
 
+def _copies() -> Column:
+    """How often a document is taken, MOST_REPEATS times at most: where a source is taken that often whole, documents
+    without words would come once more, as they exceed no budget."""
+    return F.least(F.col("whole") + (F.col("hash") <= F.col("last_hash")).cast("long"), F.lit(MOST_REPEATS).cast("long"))
+
+
 def mix_plan(spark: SparkSession, docs: DataFrame, weights=WEIGHTS) -> DataFrame:
     """One row per document: doc_id, size, source_size, target, taken (copies times size), copies."""
     space = Workspace(spark, "mixing")
     sized = space.put(_sized(docs), "sized")
     limits = thresholds(space, sized, weights)
-    copies = F.col("whole") + (F.col("hash") <= F.col("last_hash")).cast("long")
+    copies = _copies()
     return (sized.join(limits, "src").withColumn("copies", copies)
             .select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"), "copies"))
 
@@ -132,7 +138,7 @@ def mix(spark: SparkSession, docs: DataFrame, weights=WEIGHTS) -> DataFrame:
     names = docs.columns
     inner = docs.select(F.struct(*[F.col(f"`{c}`") for c in names]).alias("row"),
                         source_key(F.col("source")).alias("src"), doc_hash(F.col("doc_id")).alias("hash"))
-    copies = (F.col("whole") + (F.col("hash") <= F.col("last_hash")).cast("long")).cast("int")
+    copies = _copies().cast("int")
     return (inner.join(limits, "src").where(copies > 0)
             .select("row", F.explode(F.array_repeat(F.lit(1), copies)).alias("copy")).select("row.*"))
 
@@ -166,6 +172,6 @@ plan AS (
   FROM groups g JOIN goal USING (src))
 SELECT s.doc_id, s.size, p.source_size, p.target,
        (s.size * (p.whole + (p.ended - p.words / 2.0 <= p.target - p.whole * p.source_size)::INT))::BIGINT AS taken,
-       (p.whole + (p.ended - p.words / 2.0 <= p.target - p.whole * p.source_size)::INT)::BIGINT AS copies
+       least(p.whole + (p.ended - p.words / 2.0 <= p.target - p.whole * p.source_size)::INT, {MOST_REPEATS})::BIGINT AS copies
 FROM sized s JOIN plan p ON s.src = p.src AND s.hash = p.hash
 """
