@@ -20,7 +20,7 @@ probability 2e-6, one at 85 % with 1e-8.
 
 Defined cases: null, empty and blank texts have no shingles and link with nothing; texts of under five
 words are one shingle; a null ``doc_id`` keeps its row, with a null component, and links with nothing; rows
-that share a ``doc_id`` are one node of the graph; an empty table gives no rows; further columns are left
+that share a ``doc_id`` are one node of the graph, so texts of one id are in one component; an empty table gives no rows; further columns are left
 out (``unique`` keeps them).
 """
 
@@ -247,6 +247,14 @@ def _bands(classes: DataFrame) -> DataFrame:
     return classes.select(F.explode(keys).alias("key"), "id")
 
 
+def _same_id(space: Workspace, rows: DataFrame, classes: DataFrame) -> DataFrame:
+    """(a, b): a repeated ``doc_id`` and the class of each of its texts, which are one node."""
+    texts = rows.where("n_shingles > 0 AND doc_id IS NOT NULL").select("doc_id", "d1", "d2")
+    repeated = space.put(texts.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("doc_id"), "repeated_ids")
+    return (texts.join(repeated, "doc_id").join(classes.select("d1", "d2", "id"), ["d1", "d2"])
+            .select(F.col("doc_id").alias("a"), F.col("id").alias("b")).where("a <> b").distinct())
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id, kept."""
     space = Workspace(spark, "minhash")
@@ -262,7 +270,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, percent: int = PERCENT
     two = classes.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("registers").alias("rb"))
     likely = space.put(stars.join(two, "b").join(one, "a").where(_sized_alike("na", "nb", percent))
                        .select("a", "b", "na", "nb", "ra", "rb").mapInArrow(_likely(percent), "a bigint, b bigint").distinct(), "likely")
-    links = verify(space, docs, likely, percent)
+    links = space.put(verify(space, docs, likely, percent).unionByName(_same_id(space, rows, classes)), "links_and_ids")
     first = space.put(components(space, links, "first"), "joined").withColumnRenamed("node", "id")
 
     # buckets that still hold several components: all against all, in blocks
