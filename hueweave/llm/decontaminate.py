@@ -3,14 +3,16 @@
 Texts are words (runs of ASCII letters and digits and of non-ASCII signs, in lower case) and five-word
 shingles.  For every benchmark item the windows of its own length are searched in every whole document:
 
-1. A window that reaches the similarity SIMILAR shares at least that part of its shingles with items of its
-   length; counting these shingles leaves only such windows, and loses none.
-2. The window's 128-bit SimHash (shingles weighted by their counts) is looked up in a multi-index: 16 blocks
-   of 8 bits, each matching within 2 bits.  By the pigeonhole principle no item within RADIUS = 47 bits is
-   missed; sets at the threshold differ by 19 bits on average, with a standard deviation of 4.
+1. Only windows that share a shingle with an item of their length can be similar to one; all of these are fingerprinted.
+2. The window's 256-bit SimHash (shingles weighted by their counts) is looked up in a multi-index: four blocks of 64
+   bits, each matching within 16 bits.  By the pigeonhole principle no item within RADIUS = 67 bits is missed, while
+   a block matches an unrelated item with a probability of 4e-5.  Sets at the threshold differ by 39 bits on average,
+   with a standard deviation of 6.
 3. Candidates are verified by the exact weighted similarity: sum of the smaller over sum of the larger
    shingle counts.
 
+A block has too many neighbours within 16 bits to look them up one by one, so the index compares the blocks of the items
+of a window's length in one pass of words and bit counts.
 Benchmark items are processed in blocks of at most ITEMS, one pass over the documents each, so what is
 shipped to the tasks is bounded.
 
@@ -36,11 +38,11 @@ from .scratch import bound_arrow_batches
 
 SIMILAR = 0.8
 WIDTH = textkit.SHINGLE_WORDS
-BLOCKS, BLOCK_BITS, BLOCK_RADIUS = 16, 8, 2
+BLOCKS, BLOCK_BITS, BLOCK_RADIUS = 4, 64, 16
 RADIUS = BLOCKS * (BLOCK_RADIUS + 1) - 1
+#: Windows that are fingerprinted, and (window, item) pairs that are compared, at a time.
+WINDOWS, PAIRS = 2048, 1 << 20
 ITEMS = 4096
-_ONES = np.array([bin(i).count("1") for i in range(256)], np.uint8)
-_CLOSE = _ONES[np.arange(256)[:, None] ^ np.arange(256)[None, :]] <= BLOCK_RADIUS
 
 
 def plain_words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -51,16 +53,52 @@ def plain_words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
     return textkit.run_hashes(data, starts, ends), np.searchsorted(starts, offsets)
 
 
+_SALTS = textkit.mix(np.arange(1, BLOCKS + 1, dtype=np.uint64))
+
+
 def signs(hashes: np.ndarray) -> np.ndarray:
-    """128 signs of each shingle hash."""
-    both = np.stack([textkit.mix(hashes ^ np.uint64(0x5851F42D4C957F2D)), textkit.mix(hashes ^ np.uint64(0x14057B7EF767814F))], axis=1)
-    bits = np.unpackbits(both.view(np.uint8).reshape(len(hashes), 16), axis=1)
-    return bits.astype(np.int16) * 2 - 1
+    """256 signs, 1 or -1, of each shingle hash."""
+    words = np.stack([textkit.mix(hashes ^ salt) for salt in _SALTS], axis=1)
+    bits = np.unpackbits(words.view(np.uint8).reshape(len(hashes), BLOCKS * BLOCK_BITS // 8), axis=1)
+    return bits.astype(np.int8) * np.int8(2) - np.int8(1)
+
+
+def _packed(sums: np.ndarray) -> np.ndarray:
+    return np.packbits(sums >= 0, axis=1).view(np.uint64)
 
 
 def fingerprint(hashes: np.ndarray) -> np.ndarray:
-    """SimHash of a shingle sequence as 16 bytes; a zero sum counts as a set bit."""
-    return np.packbits(signs(hashes).sum(axis=0) >= 0)
+    """SimHash of a shingle sequence as BLOCKS words; a zero sum counts as a set bit."""
+    return _packed(_total(hashes)[None, :])[0]
+
+
+def _total(hashes: np.ndarray) -> np.ndarray:
+    out = np.zeros(BLOCKS * BLOCK_BITS, np.int64)
+    for k in range(0, len(hashes), WINDOWS):
+        out += signs(hashes[k: k + WINDOWS]).sum(axis=0, dtype=np.int64)
+    return out
+
+
+def window_fingerprints(shingles: np.ndarray, starts: np.ndarray, span: int) -> np.ndarray:
+    """Fingerprints of the windows shingles[s: s + span] at ascending ``starts``: neighbours slide from one to the next."""
+    out = np.zeros((len(starts), BLOCKS), np.uint64)
+    begin = 0
+    while begin < len(starts):
+        # a run of starts that lie close together, so that sliding costs less than summing anew
+        end = min(len(starts), begin + WINDOWS)
+        gaps = np.flatnonzero(np.diff(starts[begin:end]) > span)
+        end = begin + int(gaps[0]) + 1 if len(gaps) else end
+        end = begin + max(1, int(np.searchsorted(starts[begin:end], starts[begin] + WINDOWS)))
+        first, steps = int(starts[begin]), int(starts[end - 1] - starts[begin])
+        sums = np.empty((steps + 1, BLOCKS * BLOCK_BITS), np.int64)
+        sums[0] = _total(shingles[first: first + span])
+        if steps:
+            sums[1:] = signs(shingles[first + span: first + span + steps])
+            sums[1:] -= signs(shingles[first: first + steps])
+            np.cumsum(sums, axis=0, out=sums)
+        out[begin:end] = _packed(sums[starts[begin:end] - first])
+        begin = end
+    return out
 
 
 def similarity(a: np.ndarray, b: np.ndarray) -> float:
@@ -82,10 +120,8 @@ class Index:
                 self.sets.append(textkit.shingles(hashes, first)[0])
                 lengths.append(len(hashes))
         self.lengths = np.array(lengths, np.int64)
-        prints = np.array([fingerprint(s) for s in self.sets], np.uint8).reshape(len(self.sets), BLOCKS)
-        self.prints = prints
-        # per block and value: which items have that block within BLOCK_RADIUS
-        self.near = np.stack([np.packbits(_CLOSE[:, prints[:, b]], axis=1) for b in range(BLOCKS)]) if len(self.sets) else None
+        self.prints = np.array([fingerprint(s) for s in self.sets], np.uint64).reshape(len(self.sets), BLOCKS)
+        self.of_length = {int(n): np.flatnonzero(self.lengths == n) for n in np.unique(self.lengths)}
         sizes = np.array([len(s) for s in self.sets], np.int64)
         every, owner = (np.concatenate(self.sets), np.repeat(self.lengths, sizes)) if len(self.sets) else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
         order = np.lexsort((owner, every))
@@ -105,15 +141,23 @@ class Index:
         for n in np.unique(length):
             yield int(n), at[length == n]
 
+    def block_matches(self, prints: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+        """(window, item) pairs of which a block is within BLOCK_RADIUS, among items of length n."""
+        items = self.of_length.get(n, np.zeros(0, np.int64))
+        found: list[tuple[np.ndarray, np.ndarray]] = [(np.zeros(0, np.int64),) * 2]
+        step = max(1, PAIRS // max(1, len(items)))
+        for k in range(0, len(prints), step):
+            near = np.zeros((len(prints[k: k + step]), len(items)), bool)
+            for b in range(BLOCKS):
+                near |= np.bitwise_count(prints[k: k + step, b, None] ^ self.prints[items, b][None, :]) <= BLOCK_RADIUS
+            window, item = np.nonzero(near)
+            found.append((window + k, items[item]))
+        return tuple(np.concatenate(x) for x in zip(*found))
+
     def candidates(self, prints: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
         """(window, item) pairs within RADIUS among items of length n."""
-        found = np.zeros((len(prints), self.near.shape[2]), np.uint8)
-        for b in range(BLOCKS):
-            found |= self.near[b][prints[:, b]]
-        window, item = np.nonzero(np.unpackbits(found, axis=1, count=len(self.ids)))
-        keep = self.lengths[item] == n
-        window, item = window[keep], item[keep]
-        keep = _ONES[prints[window] ^ self.prints[item]].sum(axis=1) <= RADIUS
+        window, item = self.block_matches(prints, n)
+        keep = np.bitwise_count(prints[window] ^ self.prints[item]).sum(axis=1, dtype=np.int64) <= RADIUS
         return window[keep], item[keep]
 
     def search(self, shingles: np.ndarray, n_words: int) -> dict[int, tuple[float, int, int]]:
@@ -122,19 +166,19 @@ class Index:
         for n, at in self.seeds(shingles):
             size = min(n, n_words)
             span = max(1, size - WIDTH + 1)
-            whole = max(1, n - WIDTH + 1)
             if n < WIDTH:
                 # an item of one short shingle: equal hashes are equal word sequences
                 starts = np.unique(at)
             else:
-                starts = np.unique((at[:, None] - np.arange(span)[None, :]).reshape(-1))
-                starts = starts[(starts >= 0) & (starts <= len(shingles) - span)]
+                # every window with a shingle in common: the ranges that end at these positions, joined
                 hits = np.unique(at)
-                seen = np.searchsorted(hits, starts + span) - np.searchsorted(hits, starts)
-                starts = starts[seen >= SIMILAR * whole - 1e-9]
+                low, high = np.maximum(hits - span + 1, 0), np.minimum(hits, len(shingles) - span)
+                low[1:] = np.maximum(low[1:], high[:-1] + 1)
+                count = np.maximum(high - low + 1, 0)
+                starts = np.arange(count.sum()) + np.repeat(low - np.cumsum(count) + count, count)
             if not len(starts):
                 continue
-            prints = np.array([fingerprint(shingles[s: s + span]) for s in starts], np.uint8)
+            prints = window_fingerprints(shingles, starts, span)
             for w, i in zip(*self.candidates(prints, n)):
                 s = int(starts[w])
                 alike = similarity(shingles[s: s + span], self.sets[i])

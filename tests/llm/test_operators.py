@@ -147,10 +147,9 @@ def test_pieces_equal_the_library():
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(token_orc.tokenizer_path())
-    t.encode_special_tokens = True
     rng = np.random.default_rng(3)
     signs = list("ab'st rvelmd  \n\t é1٣.,!<|endoftext|>　漢字😀ᰟİ\x1c\x85")
-    texts = ["".join(rng.choice(signs, rng.integers(0, 40))) for _ in range(2000)] + ["don't we'll 's'd '' 'tis I'VE", "", " ", "\n\n", " a", "a ", "  's", "\n's", "<|endoftext|>"]
+    texts = ["".join(rng.choice(signs, rng.integers(0, 40))) for _ in range(2000)] + ["don't we'll 's'd '' 'tis I'VE", "", " ", "\n\n", " a", "a ", "  's", "\n's", "<|endoftext|>", "hello <|endoftext|> world", "<|endoftext|><|endoftext|>x", "<|endoftext| >"]
     coder = token_orc.PieceEncoder(token_orc.tokenizer_path(), cache=500)
     got = []
     for _, off, data in textkit.slices(pa.array(texts), 4096):
@@ -229,14 +228,50 @@ def test_short_items_and_multi_index(spark):
     assert sorted(r.doc_id for r in got.collect()) == [1, 2]
     # any fingerprint within the radius is a candidate
     index = decontaminate.Index([(1, " ".join(f"w{i}" for i in range(30)))])
+    bits = decontaminate.BLOCKS * decontaminate.BLOCK_BITS
     rng = np.random.default_rng(2)
     for _ in range(200):
-        flip = np.zeros(128, np.uint8)
-        flip[rng.choice(128, decontaminate.RADIUS, replace=False)] = 1
-        window, item = index.candidates((index.prints[0] ^ np.packbits(flip))[None, :], 30)
+        flip = np.zeros(bits, np.uint8)
+        flip[rng.choice(bits, decontaminate.RADIUS, replace=False)] = 1
+        window, item = index.candidates(index.prints ^ np.packbits(flip).view(np.uint64)[None, :], 30)
         assert item.tolist() == [0]
 
 
+def test_multi_index_is_selective():
+    rng = np.random.default_rng(4)
+    items = [(i, " ".join(f"w{x}" for x in rng.integers(0, 5000, 40))) for i in range(300)]
+    index = decontaminate.Index(items)
+    assert len(index.block_matches(rng.integers(0, 1 << 63, (2000, decontaminate.BLOCKS), np.int64).view(np.uint64), 40)[0]) < 2000 * 300 * 0.001
+
+
+def test_sliding_fingerprints_equal_single_ones():
+    rng = np.random.default_rng(6)
+    shingles = rng.integers(0, 1 << 63, 9000, np.int64).view(np.uint64)
+    for span, starts in ((7, np.arange(8990)), (300, np.array([0, 1, 2, 900, 901, 5000, 5299, 8700])), (5000, np.arange(0, 4000, 3))):
+        got = decontaminate.window_fingerprints(shingles, starts, span)
+        for k in range(0, len(starts), max(1, len(starts) // 40)):
+            assert (got[k] == decontaminate.fingerprint(shingles[starts[k]: starts[k] + span])).all()
+
+
+def test_texts_of_one_id_are_one_node(spark):
+    rng = np.random.default_rng(8)
+    a, b, c = (" ".join(f"{x}{n}" for n in rng.integers(0, 10 ** 6, 40)) for x in "abc")
+    docs = [(3, a), (5, a), (5, b), (9, b), (7, c), (7, c), (8, ""), (5, "")]
+    got = minhash_dedup.near_duplicates(spark, spark.createDataFrame(docs, "doc_id long, text string")).collect()
+    assert sorted((r.doc_id, r.component_id, r.kept) for r in got if r.n_shingles) == [
+        (3, 3, True), (5, 3, False), (5, 3, False), (7, 7, True), (7, 7, True), (9, 3, False)]
+    assert sorted((r.doc_id, r.component_id, r.kept) for r in got if not r.n_shingles) == [(5, 5, True), (8, 8, True)]
+
+
+def test_no_document_comes_more_than_twice(spark):
+    docs = [(i, "s" if i % 2 else "t", "" if i % 5 == 0 else " ".join(["w"] * (i % 7 + (90 if i % 2 else 0)))) for i in range(400)]
+    df = spark.createDataFrame(docs, "doc_id long, source string, text string")
+    copies = {r.doc_id: r["count"] for r in mixing.mix(spark, df).groupBy("doc_id").count().collect()}
+    plan = mixing.mix_plan(spark, df).collect()
+    assert max(copies.values()) == 2 and {r.doc_id: r.copies for r in plan if r.copies} == copies
+    assert any(r.target == 2 * r.source_size for r in plan)
+
+
 def test_html_extraction():
     page = """<html><head><title>T</title><style>p{}</style></head><body><nav><a href=/>Home</a></nav><header>Site</header>
     <div class="cookie-notice">We use cookies</div><div class="ad">Buy</div><article><header><h1>Head &amp; line</h1></header><p>One
