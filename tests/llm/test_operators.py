@@ -280,16 +280,20 @@ def test_html_extraction():
     assert html_extract.blocks(html_extract.parse(page)) == ["Head & line", "One two three", "Four bold", "Five six", "a", "b"]
     assert html_extract.blocks(html_extract.parse("plain <b>text</b>\n\n here")) == ["plain text here"]
     assert html_extract.blocks(html_extract.parse("<div>" * 3000 + "deep" + "</div>" * 3000)) == ["deep"]
-    assert html_extract.induce(["<p>" * 3000 + str(i) for i in range(5)]) == frozenset()
+    assert html_extract.blocks(html_extract.parse('<article><p class="search-results">a<h2 class="header">b</h2><p id="tags">c</p></article>')) == ["a", "b", "c"]
+    deep = ["<div>" * 3000 + f"<p>text number {i}</p>" + "</div>" * 3000 for i in range(5)]
+    assert html_extract.read(deep[1], html_extract.induce(deep)) == ["text number 1"]
 
 
-def test_wrapper_drops_what_pages_share():
-    pages = [f"<body><div>Daily News of Everywhere</div><div><p>Story number {i} is about {i * 7}</p><p>Read more stories here</p></div></body>" for i in range(6)]
-    wrapper = html_extract.induce(pages)
-    assert html_extract.blocks(html_extract.parse(pages[2]), wrapper) == ["Story number 2 is about 14"]
-    assert html_extract.induce(pages[:2] * 5) == frozenset()
-    same, texts = html_extract.tree_match(html_extract.skeleton(html_extract.parse("<ul><li>a<li>b</ul><p>x</p>")), html_extract.skeleton(html_extract.parse("<ul><li>a<li>c<li>d</ul><p>x</p>")))
-    assert same == 8 and sorted((x, y) for _, x, y in texts) == [("a", "a"), ("b", "c"), ("x", "x")]
+def test_wrapper_leads_to_what_varies():
+    """No article element and no telling name: the slot with the varying text is the content, whatever is constant in it."""
+    line = "All rights to this text remain with the author."
+    pages = [f"<body><div>Daily News of Everywhere, the long standing header of all pages</div><div><p>Story number {i} is about {i * 7}</p><p>{line}</p></div>"
+             f"<div><a href=/>More {i} of this kind and a long list of links to it</a></div></body>" for i in range(6)]
+    assert html_extract.read(pages[2], html_extract.induce(pages)) == ["Story number 2 is about 14", line]
+    assert html_extract.induce(pages[:2] * 5) == {}  # two distinct pages only
+    # without a wrapper the page's own marks decide
+    assert html_extract.read("<body><div>x</div><article><p>y</p></article></body>", {}) == ["y"]
 
 
 def test_wrappers_of_two_templates(spark):
@@ -304,20 +308,46 @@ def test_wrappers_of_two_templates(spark):
             quote = ""
             page = f"<body><table><tr><td>Market prices of today</td></tr><tr><td><h2>{story}</h2></td></tr></table><div>All rights with us</div></body>"
         rows.append((i, f"http://two.example/{i}", page))
-        want[i] = f"{story}\n{passage}" if quote else story
+        want[i] = "\n".join([story, *([passage] if quote else []), *(["Read more stories here"] if i % 10 else [])])
     got = html_extract.extract(spark, spark.createDataFrame(rows + rows[:1] * 40, "page_id long, url string, html string"))
     assert {r.page_id: r.text for r in got.collect()} == want
 
 
 def test_optional_sibling_shifts_nothing():
-    tree = lambda *texts: html_extract.skeleton(html_extract.parse("".join(f"<div>{t}</div>" for t in texts)))
-    for a, b in ((("menu", "notice", "one", "legal"), ("menu", "two", "legal")), (("top", "menu", "x", "legal", "1"), ("menu", "y", "legal", "2"))):
-        for x, y in ((a, b), (b, a)):
-            same, pairs = html_extract.tree_match(tree(*x), tree(*y))
-            assert same == 1 + 2 * min(len(a), len(b)) and {("menu", "menu"), ("legal", "legal")} <= {(p, q) for _, p, q in pairs}
-    # a pair by position would find two nodes less
-    both = [html_extract.skeleton(html_extract.parse(h)) for h in ("<div>n</div><div><p>a</p></div>", "<div><p>a</p></div>")]
-    assert html_extract.tree_match(*both)[0] == 4
+    tree = lambda *kinds: html_extract._tree(html_extract.layout(html_extract.parse("".join(
+        f"<div class={k}>{'<p>' if k in ('one', 'two') else ''}{k}</div>" for k in kinds))))
+    a, b = tree("menu", "notice", "one", "legal"), tree("menu", "one", "legal")
+    same, pairs = html_extract.tree_match(a, b)
+    assert same == 4 and pairs == {0: 0, 1: 1, 2: 3, 3: 4}
+    assert html_extract.tree_match(b, a)[0] == 4
+    # classes and kinds of text settle ties only: order and number of pairs come first
+    assert html_extract.tree_match(tree("x", "one"), tree("two", "y"))[0] == 3
+
+
+def test_layouts_are_aligned_and_grow():
+    page = lambda i, notice, n: ("<body><div class=top>Site</div>" + "<div class=notice>We moved</div>" * notice
+                                 + f"<section><h1>Title {i}</h1><p>Long story {i * 31} with words of its own</p></section>" + "<div class=c>reply</div>" * n + "<footer>f</footer></body>")
+    pages = [page(i, i % 3 == 0, 3 + i % 4) for i in range(12)]
+    regions = html_extract.induce(pages)
+    assert len(regions) == 2  # runs of equal neighbours are one node, so the number of replies makes no layout
+    for i, p in enumerate(pages):
+        assert html_extract.read(p, regions) == [f"Title {i}", f"Long story {i * 31} with words of its own"]
+
+
+def test_wrapper_decides_on_tables(spark):
+    """Without article elements and class names the wrappers find the same texts."""
+    pages = [r for r in spark.read.parquet(f"{MIDDLE}/pages.parquet").collect() if r.html]
+    bare = lambda h: re.sub(r' class="[^"]*"', "", h.replace("<article", "<div").replace("</article", "</div"))
+    by_host = defaultdict(list)
+    for r in pages:
+        by_host[r.url.split("/")[2].lower()].append(r.html)
+    seen = 0
+    for every in by_host.values():
+        regions = html_extract.induce([bare(h) for h in every])
+        for h in every if regions else []:
+            seen += 1
+            assert html_extract.read(bare(h), regions) == html_extract.blocks(html_extract.parse(h))
+    assert seen >= len(pages) / 2
 
 
 def test_html_on_tables(spark):
