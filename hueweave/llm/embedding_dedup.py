@@ -5,10 +5,11 @@ Vectors are normalised; table t buckets a vector by K quantised Gaussian project
 small, and the number of tables follows from K so that a pair exactly at the threshold shares a bucket
 with probability 1 - MISS (nearer pairs with more).
 
-Equal vectors are one class.  In every bucket with several classes all pairs are compared by cosine in
-double precision, in blocks; a block pair returns only a spanning forest of its links, so a bucket costs
-rows in proportion to its members.  Components of these links are then compared all against all, again
-in blocks, to count every vector's links, whichever bucket they fell in.
+Equal vectors are one class.  Every bucket first offers its smallest member against the others (a star); a pair is compared
+by cosine in double precision once, in however many tables it meets.  Only buckets of three or more members
+that are not in one component then are compared all against all, in blocks; a block pair returns only a spanning
+forest of its links, so a bucket costs rows in proportion to its members.  Components of all links are then compared
+all against all, again in blocks, to count every vector's links, whichever bucket they fell in.
 
 Defined cases: null vectors, zero vectors and vectors with null or non-finite components link with nothing
 and stay alone; so do rows with a null ``vec_id``, whose component is null; vectors of different lengths
@@ -83,6 +84,19 @@ def _hasher(k: int, tables: int):
     return run
 
 
+def _linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Pairs (a, b, va, vb) of equally long vectors that link."""
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        x, y = (batch.column(c) for c in ("va", "vb"))
+        sizes = np.diff(x.offsets.to_numpy())
+        for dim in np.unique(sizes):
+            at = np.flatnonzero(sizes == dim)
+            near = np.einsum("ij,ij->i", unit_rows(x.take(pa.array(at))), unit_rows(y.take(pa.array(at)))) >= THRESHOLD
+            yield batch.select(["a", "b"]).take(pa.array(at[near]))
+
+
 def _near(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(rows of side 0, rows of the other side, whether they link) of a block pair."""
     side = table.column("side").to_numpy()
@@ -139,12 +153,23 @@ def near_duplicates(spark: SparkSession, vectors: DataFrame) -> DataFrame:
         F.min("vec_id").alias("id"), F.count(F.lit(1)).alias("n"), F.first("vector").alias("vector")), "classes")
     k, tables = plan(classes.count())
     hashed = space.put(classes.select("id", "vector").mapInArrow(_hasher(k, tables), "bucket bigint, id bigint"), "hashed")
-    shared = hashed.groupBy("bucket").agg(F.count(F.lit(1)).alias("m")).where("m > 1")
-    members = hashed.join(shared, "bucket").select("bucket", "m", "id")
-    spread = block_pairs(members, F.col("m"), BLOCK, F.xxhash64("id")).join(classes.select("id", "vector"), "id")
-    links = map_groups(spread.select("bucket", "lo", "hi", "side", "id", "vector"), ["bucket", "lo", "hi"], _forest, "a bigint, b bigint")
-    joined = space.put(components(space, links, "links"), "joined")
+    heads = hashed.groupBy("bucket").agg(F.min("id").alias("a"), F.count(F.lit(1)).alias("m")).where("m > 1")
+    members = space.put(hashed.join(heads, "bucket").select("bucket", "m", "a", "id"), "members")
     space.drop("hashed")
+    stars = members.where("a <> id").select("a", F.col("id").alias("b")).distinct()
+    vector = lambda end: classes.select(F.col("id").alias(end), F.col("vector").alias(f"v{end}"))
+    star_links = space.put(stars.join(vector("b"), "b").join(vector("a"), "a").where(F.size("va") == F.size("vb"))
+                           .select("a", "b", "va", "vb").mapInArrow(_linked, "a bigint, b bigint"), "star_links")
+    first = space.put(components(space, star_links, "first"), "first_joined").withColumnRenamed("node", "id")
+    # buckets in which pairs without the head are still open
+    component = F.coalesce("component", "id").alias("component")
+    open_buckets = (members.where("m > 2").join(first, "id", "left").select("bucket", component).groupBy("bucket")
+                    .agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("bucket"))
+    dealt = block_pairs(members.join(open_buckets, "bucket").select("bucket", "m", "id"), F.col("m"), BLOCK, F.xxhash64("id"))
+    spread = dealt.join(classes.select("id", "vector"), "id")
+    more = map_groups(spread.select("bucket", "lo", "hi", "side", "id", "vector"), ["bucket", "lo", "hi"], _forest, "a bigint, b bigint")
+    joined = space.put(components(space, star_links.unionByName(more), "links"), "joined")
+    space.drop("members", "star_links", "first_joined")
 
     sizes = joined.groupBy("component").agg(F.count(F.lit(1)).alias("m"))
     placed = joined.join(sizes, "component").select("component", "m", F.col("node").alias("id"))
