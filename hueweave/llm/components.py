@@ -2,7 +2,9 @@
 
 Each round points every node's larger neighbours at its smallest one, then its smaller ones; the links
 become stars around each component's smallest id in a logarithmic number of rounds.  Minima are
-pre-aggregated before the shuffle; rounds are written tables.
+pre-aggregated before the shuffle; rounds are written tables.  A node with more than 1 / HUBS of all links (and at
+least HUB_LINKS of them) is a hub: there are fewer than 2 * HUBS of them, so their minima are shipped to the
+links, and the links of a hub, which may be a third of all, stay spread over the tasks they are in.
 """
 
 from __future__ import annotations
@@ -18,6 +20,7 @@ def _digest(links: DataFrame) -> tuple:
     return row["n"], row["x"]
 
 
+HUBS, HUB_LINKS = 50_000, 1000
 #: Links a written file holds at least, so that small rounds are not many small files.
 LINKS_A_FILE = 500_000
 
@@ -32,8 +35,11 @@ def components(space: Workspace, links: DataFrame, name: str) -> DataFrame:
     while before[0]:
         k += 1
         both = now.select(F.col("u").alias("x"), F.col("v").alias("y")).unionByName(now.select(F.col("v").alias("x"), F.col("u").alias("y")))
-        least = both.groupBy("x").agg(F.min("y").alias("m")).select("x", F.least("x", "m").alias("m"))
-        large = both.where("y > x").join(least, "x").select(F.col("y").alias("u"), F.col("m").alias("v")).distinct()
+        least = both.groupBy("x").agg(F.min("y").alias("m"), F.count(F.lit(1)).alias("n")).select("x", F.least("x", "m").alias("m"), "n")
+        hubs = F.broadcast(least.where(F.col("n") > max(HUB_LINKS, before[0] // HUBS)).select("x", "m"))  # fewer than 2 * HUBS rows
+        up = both.where("y > x")
+        met = up.join(hubs, "x").select("x", "y", "m").unionByName(up.join(hubs, "x", "left_anti").join(least.select("x", "m"), "x").select("x", "y", "m"))
+        large = met.select(F.col("y").alias("u"), F.col("m").alias("v")).distinct()
         lowest = large.groupBy("u").agg(F.min("v").alias("m"))
         small = (large.join(lowest, "u").select(F.explode(F.array(F.struct(F.col("u"), F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e"))
                  .select("e.u", "e.v").where("u <> v").distinct())
