@@ -6,7 +6,8 @@ an as-of join keeps the intervals that hold at its fetch date.  DataFrame and SQ
 
 A verdict depends on URL and date alone, so both are made distinct before anything is joined: a URL or
 host with a third of all captures is a few rows by then.  The intervals are a written table: Spark ships
-them while they are small and shuffles both sides, with salted keys, beyond that.
+them while they are small and shuffles both sides, with salted keys, beyond that.  The verdicts come back to the captures
+under salted keys too, and captures without URL or date, which no verdict meets, are spread by their own hash.
 
 Defined cases: null, empty or unparsable URLs have host '' and are never blocked; a capture without a fetch
 date is never blocked; on one date a removal beats an addition; entries with a null list, pattern, date or
@@ -103,7 +104,11 @@ def judge(spark: SparkSession, captures: DataFrame, entries: DataFrame) -> DataF
     hits = (units.join(salted, ["pattern", "salt"]).where(holds).groupBy("url", "fetched_on")
             .agg(F.array_join(F.array_sort(F.collect_set("list_name")), ",").alias("lists"),
                  F.count(F.lit(1)).alias("n_entries"), F.min("valid_from").alias("listed_since")))
-    return captures.join(hits, ["url", "fetched_on"], "left").select(
+    own = F.xxhash64("page_id")
+    known = F.col("url").isNotNull() & F.col("fetched_on").isNotNull()
+    spread = captures.withColumn("salt", F.when(known, F.pmod(own, F.lit(SALTS))).otherwise(own))
+    dealt = hits.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))))
+    return spread.join(dealt, ["url", "fetched_on", "salt"], "left").select(
         "page_id", host_of(F.col("url")).alias("host"), F.col("fetched_on").cast("string").alias("fetched_on"), F.col("n_entries").isNotNull().alias("blocked"),
         F.coalesce("lists", F.lit("")).alias("lists"), F.coalesce("n_entries", F.lit(0)).cast("long").alias("n_entries"), F.col("listed_since").cast("string").alias("listed_since"))
 
