@@ -33,6 +33,7 @@ REVISIT_BYTES = 100
 #: The dictionary's sample: records of at most SAMPLE_RECORD bytes, SAMPLE_RECORDS of them at most.
 SAMPLE_RECORDS, SAMPLE_RECORD, DICTIONARY_BYTES = 600, 32 << 10, 112 << 10
 LEVEL = 3
+SALTS = 8
 ARCHIVE_BYTES = 1 << 30
 FETCHED = "2024-01-01T00:00:00Z"
 
@@ -168,15 +169,20 @@ def decide(space: Workspace, pages: DataFrame) -> DataFrame:
     """pages with digest, record_type and refers_to.
 
     Only payloads that occur more than once need a partner; their table is written, so that Spark knows
-    its size and ships it to the pages while it is small, and joins by shuffle beyond that.
+    its size and ships it to the pages while it is small, and joins by shuffle beyond that, under keys in SALTS
+    parts for a payload that very many pages have.  Pages with short payloads, often the same, meet nothing and are
+    spread by their own hash.
     """
     hashed = pages.select("page_id", "url", "html", F.sha2(F.encode(F.coalesce("html", F.lit("")), "UTF-8"), 256).alias("digest"),
                           F.octet_length(F.coalesce("html", F.lit(""))).alias("n_bytes"))
     twice = space.put(hashed.where(F.col("n_bytes") >= REVISIT_BYTES).groupBy("digest")
                       .agg(F.min("page_id").alias("first_id"), F.count(F.lit(1)).alias("n"))
                       .where("n > 1 AND first_id IS NOT NULL").select("digest", "first_id"), "repeated")
+    own = F.xxhash64("page_id", "url")
+    hashed = hashed.withColumn("salt", F.when(F.col("n_bytes") >= REVISIT_BYTES, F.pmod(own, F.lit(SALTS))).otherwise(own))
+    dealt = twice.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))))
     again = F.col("first_id").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("first_id"))
-    return hashed.join(twice, "digest", "left").select(
+    return hashed.join(dealt, ["digest", "salt"], "left").select(
         "page_id", "url", "html", "digest", F.when(again, "revisit").otherwise("response").alias("record_type"),
         F.when(again, F.col("first_id")).alias("refers_to"))
 
