@@ -43,7 +43,10 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def bound_arrow_batches(spark: SparkSession) -> None:
-    """Cap Arrow batches by bytes and rows (runtime settings; a lower value of the user's stays)."""
+    """Cap Arrow batches by bytes and rows.
+
+    Frames run after the operator has returned, so these two runtime settings of the session stay changed; a lower
+    value of the user's stays as it is."""
     for key, most in (("spark.sql.execution.arrow.maxBytesPerBatch", ARROW_BATCH_BYTES),
                       ("spark.sql.execution.arrow.maxRecordsPerBatch", ARROW_BATCH_ROWS)):
         try:
@@ -60,6 +63,16 @@ def delete(spark: SparkSession, path: str) -> None:
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+@atexit.register
+def _tidy() -> None:
+    """Workspaces whose results nobody released go when the process ends, if its Spark still runs."""
+    for space in list(_OPEN):
+        try:
+            space.close()
+        except Exception:  # Spark has been stopped: what is left below spark.checkpoint.dir is the cluster's to clear
+            return
+
+
 class Workspace:
     """Named Parquet tables of one operator run, all below one folder."""
 

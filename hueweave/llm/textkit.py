@@ -15,6 +15,7 @@ _STEP = U(0xD6E8FEB86659FD93)
 #: Bytes of text handled at a time; longer documents form a slice of their own.
 SLICE_BYTES = 1 << 18
 SHINGLE_WORDS = 5
+KEPT_POWERS = 2 * SLICE_BYTES + 2
 
 _powers: dict[str, np.ndarray] = {}
 
@@ -31,13 +32,20 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 
 def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of an odd multiplier and of its inverse modulo 2^64, at least n of each."""
-    if "up" not in _powers or len(_powers["up"]) < n:
-        size = max(n, SLICE_BYTES + 1)
-        for name, base in (("up", int(_STEP)), ("down", pow(int(_STEP), -1, 1 << 64))):
-            steps = np.full(size, base, dtype=U)
-            steps[0] = 1
-            _powers[name] = np.multiply.accumulate(steps)
+    """Powers of an odd multiplier and of its inverse modulo 2^64, n of each.
+
+    A worker keeps tables for slices of ordinary length; those of a longer text live as long as its slice."""
+
+    def table(base: int, size: int) -> np.ndarray:
+        steps = np.full(size, base, dtype=U)
+        steps[0] = 1
+        return np.multiply.accumulate(steps)
+
+    bases = {"up": int(_STEP), "down": pow(int(_STEP), -1, 1 << 64)}
+    if n > KEPT_POWERS:
+        return table(bases["up"], n), table(bases["down"], n)
+    if not _powers:
+        _powers.update({name: table(base, KEPT_POWERS) for name, base in bases.items()})
     return _powers["up"][:n], _powers["down"][:n]
 
 
