@@ -185,6 +185,59 @@ def test_classifiers_on_held_out_rows(spark, module, label, least):
     assert all((zlib.crc32(str(i).encode()) % part == rest) == h for i, h in zip(got.doc_id, got.held_out))
 
 
+def test_quality_scores_equal_an_independent_scorer(spark):
+    """Scores of whole texts against a plain Python dot product over the model's weights, and recall at the query's threshold."""
+    import pickle
+
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    model = quality.train(docs, labels)
+    ids, weights, bias = pickle.loads(model)
+    weight = dict(zip(ids.tolist(), weights.tolist()))
+    token = re.compile(rb"[A-Za-z0-9\x80-\xff]+|([^\x20\x09-\x0dA-Za-z0-9\x80-\xff])\1*")
+    rows = docs.limit(300).toPandas()
+    got = {r.doc_id: r.score for r in quality.score(spark, docs.limit(300), model).collect()}
+    hashed = lambda data: textkit.run_hashes(np.frombuffer(data, np.uint8), np.array([0]), np.array([len(data)]))[0]
+    for d, text in zip(rows.doc_id, rows.text):
+        tokens = [hashed(m[0]) for m in token.finditer((text or "").encode())]
+        pairs = [textkit.fold(np.array(p, np.uint64), 2)[0] for p in zip(tokens, tokens[1:])]
+        grams = [int(x) >> (64 - quality.BITS) for x in [*tokens, *pairs]]
+        z = bias + sum(weight.get(g, 0.0) for g in set(grams)) * quality.SCALE / max(1, len(grams))
+        assert got[d] == pytest.approx(1 / (1 + np.exp(-np.clip(z, -60, 60))), abs=1e-4)
+    frame = quality.query(spark, "/root/testdata/sf0.1").toPandas().merge(labels.toPandas(), on="doc_id")
+    held = frame[frame.held_out]
+    assert (held.predicted == held.quality).mean() >= 0.985
+    assert (held.predicted[held.quality == 0] == 0).mean() >= 0.95 and (held.predicted[held.quality == 1] == 1).mean() >= 0.99
+
+
+def test_toxicity_scores_equal_an_independent_scorer(spark):
+    """Scores against n-grams cut from Python strings, and no false alarms at the query's threshold."""
+    import pickle
+
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    model = toxicity.train(docs, labels)
+    ids, weights, bias = pickle.loads(model)
+    weight = dict(zip(ids.tolist(), weights.tolist()))
+    low = {c: c + 32 for c in [*range(65, 91), *(c for c in range(0xC0, 0xDF) if c != 0xD7)]} | {c: 32 for c in [*range(33), 0xA0]}
+    mask, mult, step = (1 << 64) - 1, int(toxicity._MULT), int(toxicity._STEP)
+
+    def feature(gram):
+        state = ord(gram[0])
+        for c in gram[1:]:
+            state = (state * step + ord(c)) & mask
+        return (((state * mult + len(gram)) & mask) * mult & mask) >> (64 - toxicity.BITS)
+
+    rows = docs.limit(60).toPandas()
+    got = {r.doc_id: r.score for r in toxicity.score(spark, docs.limit(60), model).collect()}
+    for d, text in zip(rows.doc_id, rows.text):
+        t = f" {(text or '').translate(low)} "
+        grams = {feature(t[k:k + n]) for n in toxicity.GRAMS for k in range(len(t) - n + 1)}
+        z = bias + sum(weight.get(g, 0.0) for g in grams)
+        assert got[d] == pytest.approx(1 / (1 + np.exp(-np.clip(z, -60, 60))), abs=1e-3)
+    frame = toxicity.query(spark, "/root/testdata/sf0.1").toPandas().merge(labels.toPandas(), on="doc_id")
+    held = frame[frame.held_out]
+    assert held.predicted[held.toxic == 0].mean() <= 0.005 and held.predicted[held.toxic == 1].mean() >= 0.7
+
+
 def test_decontamination_equals_brute_force(spark):
     docs = spark.read.parquet(f"{MIDDLE}/documents.parquet").toPandas()
     items = spark.read.parquet(f"{MIDDLE}/benchmark.parquet").toPandas()
