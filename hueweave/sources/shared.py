@@ -9,6 +9,8 @@ import uuid
 
 from pyspark.sql import SparkSession
 
+_MADE: list[tuple[SparkSession, str]] = []
+
 
 def shared_path(spark: SparkSession, label: str) -> str:
     """A fresh path below ``spark.checkpoint.dir``; a local one only where that is unset and the master is local."""
@@ -19,4 +21,23 @@ def shared_path(spark: SparkSession, label: str) -> str:
         local = tempfile.mkdtemp(prefix="hueweave-")
         atexit.register(shutil.rmtree, local, True)
         base = f"file://{local}"
-    return f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex}"
+    path = f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex}"
+    _MADE.append((spark, path))
+    return path
+
+
+def release(spark: SparkSession) -> None:
+    """Delete what lies at the paths given out so far, once the frames that read them have run."""
+    for _, path in [m for m in _MADE if m[0] is spark]:
+        where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+    _MADE[:] = [m for m in _MADE if m[0] is not spark]
+
+
+@atexit.register
+def _tidy() -> None:
+    for spark in list({id(s): s for s, _ in _MADE}.values()):
+        try:
+            release(spark)
+        except Exception:  # Spark has been stopped
+            return
