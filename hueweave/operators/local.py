@@ -1,8 +1,9 @@
 """Triangles inside cells.  Every join has the cell as a key, so nothing leaves a cell.
 
 Rows laid out by cell (``layout.by_cell``) meet in hash joins without an exchange: the sides of a cell are built in
-memory and its paths stream past them, neither sorted nor written.  A cell's sides must fit in a task's memory;
-``sizes.fitting_q`` chooses the colours for that.
+memory and its paths stream past them, neither sorted nor written.  A cell's sides must fit in a task's memory, and
+``sizes.fitting_q`` chooses the colours for that; with SPILLING as hint the sides are sorted instead, in the same
+partitions, and may be larger than memory.
 
 The forms say how rows were collected: ``half`` (ascending edges for three sides), ``full`` (descending arcs
 close), ``cycle`` (directed, any second side), ``induced`` and ``multiset``.  A row may serve a side only if
@@ -26,8 +27,8 @@ from . import layout
 from .placement import collect_side
 
 OUT = ["v1", "v2", "v3"]
-#: Join hint for the sides of a cell.
-IN_MEMORY = "shuffle_hash"
+#: Join hints for the sides of a cell: built in memory, or sorted, which spills.
+IN_MEMORY, SPILLING = "shuffle_hash", "merge"
 
 
 def _keys(cells: DataFrame) -> list[str]:
@@ -57,27 +58,27 @@ def _rename(df: DataFrame, a: str, b: str, ca: str, cb: str) -> DataFrame:
     return df.select(*_keys(df), F.col("i").alias(a), F.col("j").alias(b), F.col("i_colour").alias(ca), F.col("j_colour").alias(cb))
 
 
-def cell_wedges(cells: DataFrame, q: int, form: str = "half", triplet_table: DataFrame | None = None) -> DataFrame:
+def cell_wedges(cells: DataFrame, q: int, form: str = "half", triplet_table: DataFrame | None = None, hint: str = IN_MEMORY) -> DataFrame:
     """Paths v1 - v2 - v3 in each cell that could be closed there."""
     one, two, _, _ = _sides(cells, q, form, triplet_table)
     keys = _keys(cells)
     left = _rename(one, "v1", "v2", "k1", "k2")
-    right = _rename(two, "v2", "v3", "k2b", "k3").drop("k2b").hint(IN_MEMORY)
+    right = _rename(two, "v2", "v3", "k2b", "k3").drop("k2b").hint(hint)
     paths = left.join(right, [*keys, "v2"])
     return (paths.where("v3 > v1 AND v3 <> v2") if form == "cycle" else paths).select(*keys, *OUT, "k1", "k2", "k3")
 
 
-def close_wedges(paths: DataFrame, cells: DataFrame, q: int, form: str = "half", triplet_table: DataFrame | None = None) -> DataFrame:
+def close_wedges(paths: DataFrame, cells: DataFrame, q: int, form: str = "half", triplet_table: DataFrame | None = None, hint: str = IN_MEMORY) -> DataFrame:
     """Paths whose third side is in the cell."""
     _, _, three, back = _sides(cells, q, form, triplet_table)
     keys = _keys(cells)
     side = three.select(*keys, F.col("j" if back else "i").alias("v1"), F.col("i" if back else "j").alias("v3"))
-    return paths.join(side.hint(IN_MEMORY), [*keys, "v1", "v3"], "left_semi")
+    return paths.join(side.hint(hint), [*keys, "v1", "v3"], "left_semi")
 
 
-def join_cells(cells: DataFrame, q: int, form: str = "half", triplet_table: DataFrame | None = None) -> DataFrame:
+def join_cells(cells: DataFrame, q: int, form: str = "half", triplet_table: DataFrame | None = None, hint: str = IN_MEMORY) -> DataFrame:
     """(machine, v1, v2, v3): every triangle once, in the cell that owns it."""
-    found = close_wedges(cell_wedges(cells, q, form, triplet_table), cells, q, form, triplet_table)
+    found = close_wedges(cell_wedges(cells, q, form, triplet_table, hint), cells, q, form, triplet_table, hint)
     if form == "induced":
         found = found.where(cell_id(F.col("k1"), F.col("k2"), F.col("k3"), q) == F.col("machine"))
     elif form == "multiset":
@@ -86,7 +87,7 @@ def join_cells(cells: DataFrame, q: int, form: str = "half", triplet_table: Data
     return found.select("machine", *OUT)
 
 
-def join_sides(pe: DataFrame, q: int, partitions: int | None = None, only: Column | None = None) -> DataFrame:
+def join_sides(pe: DataFrame, q: int, partitions: int | None = None, only: Column | None = None, hint: str = IN_MEMORY) -> DataFrame:
     """(machine, v1, v2, v3) of a coloured half-edge table whose sides are collected one by one.
 
     The same result as the half form; a side is copied q times, to the cells that use it as this side, where
@@ -95,8 +96,8 @@ def join_sides(pe: DataFrame, q: int, partitions: int | None = None, only: Colum
     of_cells = lambda side: side if only is None else side.where(only)
     one, two, three = (layout.by_cell(of_cells(collect_side(pe, q, n)), q ** 3, partitions) for n in (1, 2, 3))
     paths = one.select("machine", F.col("i").alias("v1"), F.col("j").alias("v2")).join(
-        two.select("machine", F.col("i").alias("v2"), F.col("j").alias("v3")).hint(IN_MEMORY), ["machine", "v2"]).select("machine", *OUT)
-    side = three.select("machine", F.col("i").alias("v1"), F.col("j").alias("v3")).hint(IN_MEMORY)
+        two.select("machine", F.col("i").alias("v2"), F.col("j").alias("v3")).hint(hint), ["machine", "v2"]).select("machine", *OUT)
+    side = three.select("machine", F.col("i").alias("v1"), F.col("j").alias("v3")).hint(hint)
     return paths.join(side, ["machine", "v1", "v3"], "left_semi").select("machine", *OUT)
 
 

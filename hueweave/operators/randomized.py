@@ -39,7 +39,7 @@ def cells(e: DataFrame, q: int, seed: int = 7, colouring: str = "hash", collect:
 
 def enumerate_triangles(e: DataFrame, q: int = 2, seed: int = 7, colouring: str = "hash", collect: str = "half", local_method: str = "join",
                         mode: str = "undirected", with_cell: bool = False, path: str | None = None, partitions: int | None = None,
-                        canonical: bool = False, most_rows: int | None = None) -> DataFrame:
+                        canonical: bool = False, most_rows: int | None = None, spill: bool = False) -> DataFrame:
     """Every triangle of ``e`` once: (v1, v2, v3), with its cell if asked for.
 
     colouring: hash, md5, rand (needs ``path``), balanced.  collect: half, fanout, union, induced, multiset.
@@ -50,17 +50,19 @@ def enumerate_triangles(e: DataFrame, q: int = 2, seed: int = 7, colouring: str
     Edges move once, to ``partitions`` partitions (one a cell, if not given) by cell number; the joins inside cells add no
     exchange.  In the half form ``join`` collects each side on its own, as ``sides`` does.
     ``canonical`` says that ``e`` holds each edge once as (u, v), u < v, and saves the shuffle that would see to it.
-    ``most_rows`` raises q until no cell has more rows, in a counting pass of its own.
+    ``most_rows`` raises q until no cell has more rows, in a counting pass of its own.  ``spill`` sorts the sides of a cell
+    instead of building them in memory, for cells larger than that.
     """
+    hint = local.SPILLING if spill else local.IN_MEMORY
     if local_method not in ("join", "sides", "triplet_join", "kernel"):
         raise ValueError(f"unknown local method {local_method}")
     if most_rows is not None:
-        q = sizes.fitting_q(e, q, most_rows, seed, PURE.get(colouring) and colouring or "hash", canonical)
+        q = sizes.fitting_q(e, q, most_rows, seed, colouring if colouring in PURE else "hash", canonical)
     half_form = mode == "undirected" and collect == "half"
     if local_method == "sides" and not half_form:
         raise ValueError("sides are collected one by one in the half form of undirected graphs")
     if half_form and local_method in ("join", "sides"):
-        found = local.join_sides(coloured(edges.half_edges(e, canonical), q, seed, colouring, path), q, partitions)
+        found = local.join_sides(coloured(edges.half_edges(e, canonical), q, seed, colouring, path), q, partitions, hint=hint)
         return found.select("machine", *local.OUT) if with_cell else found.select(*local.OUT)
     rows, form = cells(e, q, seed, colouring, collect, mode, path, canonical)
     if local_method == "kernel":
@@ -69,5 +71,5 @@ def enumerate_triangles(e: DataFrame, q: int = 2, seed: int = 7, colouring: str
         found = local.kernel_cells(rows, q, partitions)
     else:
         table = triplets.table(e.sparkSession, q) if local_method == "triplet_join" else None
-        found = local.join_cells(layout.by_cell(rows, q ** 3, partitions), q, form, table)
+        found = local.join_cells(layout.by_cell(rows, q ** 3, partitions), q, form, table, hint)
     return found.select("machine", *local.OUT) if with_cell else found.select(*local.OUT)

@@ -74,11 +74,15 @@ def run_waves(e: DataFrame, q: int, waves: int, path: str, seed: int = 7, canoni
     return spark.read.schema("machine int, v1 long, v2 long, v3 long, wave int").parquet(path)
 
 
-def planned(e: DataFrame, cores: int, canonical: bool = False) -> DataFrame:
-    """Triangles by the method and the number of colours that ``choose`` takes for this graph."""
-    c = choose(stats(e), cores)
+def planned(e: DataFrame, cores: int, canonical: bool = False, memory_rows: int = 20_000_000) -> DataFrame:
+    """Triangles by the method and the number of colours that ``choose`` takes for this graph; cells that it leaves larger
+    than ``memory_rows`` are joined by sorting, which spills."""
+    s = stats(e)
+    c = choose(s, cores, memory_rows)
     if c.method == "standard":
         return standard.two_join(e, canonical=canonical)
+    if 3 * s.m / c.q ** 2 > memory_rows:
+        return randomized.enumerate_triangles(e, c.q, canonical=canonical, spill=True)
     return randomized.enumerate_triangles(e, c.q, local_method="kernel", canonical=canonical)
 
 

@@ -31,7 +31,7 @@ def test_surrogate_keys_are_even(spark):
         assert all(r.p == (r.machine - 1) % p for r in got)
 
 
-@pytest.mark.parametrize("name", ["tri_randomized", "tri_randomized_sides", "tri_randomized_kernel", "tri_randomized_k27", "tri_randomized_fanout", "tri_directed_cycle"])
+@pytest.mark.parametrize("name", ["tri_randomized", "tri_randomized_sides", "tri_randomized_kernel", "tri_randomized_k27", "tri_randomized_fanout", "tri_randomized_spill", "tri_directed_cycle"])
 def test_registered_queries_add_no_exchange_inside_cells(spark, name):
     """The only exchanges behind the graph are the collections by cell, with the session's own settings."""
     with session.settings(spark, {"spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.adaptive.enabled": "false"}):
