@@ -9,27 +9,34 @@ from pyspark.sql import functions as F
 
 from ..functions.colour import PURE
 from . import edges as ed
+from .local import IN_MEMORY
+
+MOST_PARTITIONS = 4096
 
 
 def side(half: DataFrame, a: int, b: int, r: int, q: int, seed: int = 7, method: str = "hash") -> DataFrame:
-    """(cell, u, v): canonical edges at every cell where they can join members a and b, 0 <= a < b < r; q^(r-2) copies."""
+    """(cell, u, v): canonical edges at every cell where they can join members a and b, 0 <= a < b < r; q^(r-2) copies.
+
+    Rows lie in partition "cell modulo partitions", one partition a cell up to MOST_PARTITIONS."""
     free = [sum(d * q ** (r - 1 - k) for k, d in zip((k for k in range(r) if k not in (a, b)), digits)) for digits in product(range(q), repeat=r - 2)]
-    digit = lambda c, k: (PURE[method](F.col(c), q, seed) - 1).cast("long") * q ** (r - 1 - k)
-    return half.withColumn("base", digit("u", a) + digit("v", b)).select(
-        "u", "v", "base", F.explode(F.array(*[F.lit(x).cast("long") for x in free])).alias("free")).select((F.col("base") + F.col("free") + 1).alias("cell"), "u", "v")
+    digit = lambda c, k: (PURE[method](F.col(c), q, seed) - 1) * q ** (r - 1 - k)
+    rows = half.withColumn("base", digit("u", a) + digit("v", b)).select(
+        "u", "v", "base", F.explode(F.array(*map(F.lit, free))).alias("free")).select((F.col("base") + F.col("free") + 1).cast("int").alias("cell"), "u", "v")
+    return rows.repartitionById(min(q ** r, MOST_PARTITIONS), "cell")
 
 
 def enumerate_cliques(e: DataFrame, r: int, q: int = 2, seed: int = 7, method: str = "hash") -> DataFrame:
     """(members): ascending vertex arrays of all r-cliques, r >= 2.
 
     The cell of a clique is the tuple of its members' colours; q^r cells.  Every edge is sent to the cells of each
-    pair of sides, and the joins meet inside a cell: a hub's edges are split over the colours of the other members.
+    pair of sides, and the joins meet inside a cell without another exchange: a hub's edges are split over the colours of the
+    other members.
     """
     if r < 2:
         raise ValueError("r must be at least 2")
     half = ed.canonicalise(e)
     at = lambda a, b: side(half, a, b, r, q, seed, method).select(
-        "cell", F.col("u").alias(f"m{a + 1}"), F.col("v").alias(f"m{b + 1}"))
+        "cell", F.col("u").alias(f"m{a + 1}"), F.col("v").alias(f"m{b + 1}")).hint(IN_MEMORY)
     grown = at(0, 1)
     for n in range(2, r):
         grown = grown.join(at(n - 1, n), ["cell", f"m{n}"])
