@@ -106,7 +106,10 @@ def main() -> None:
         shares: dict[str, list[float]] = {}
         counts: dict[str, int] = {}
 
-        consume(spark.range(1000).selectExpr("id % 7 AS k").groupBy("k").count())  # warm-up
+        small = materialised(spark, "doc_line", f"file://{where}")
+        for _ in range(2):  # warm-up of all methods, so that the first graph doesn't pay for compiling
+            for make in methods(small).values():
+                consume(make())
         for name in (*GRAPHS, *DENSE):
             start = time.perf_counter()
             e = materialised(spark, name, f"file://{where}")
