@@ -162,3 +162,30 @@ def test_pipeline_on_tables(spark):
     assert not gone & set(ids)
     kept = {r.doc_id for r in minhash_dedup.query(spark, sf).where("kept").collect()}
     assert len(set(ids) - kept) < 0.02 * len(set(ids)) + 5  # a removed document can let its copy stay
+
+
+@pytest.mark.parametrize("centre", [0, 5000, 9999])
+def test_components_with_hubs(spark, centre):
+    """Stars beyond HUB_LINKS, whose minima are shipped, beside chains and single links."""
+    from hueweave.llm.components import HUB_LINKS, components
+    from hueweave.llm.scratch import Workspace
+    from plain_versions import exact_components
+
+    star = [(centre, i) for i in range(1, 2 * HUB_LINKS + 500) if i != centre]
+    other = [(20_000 + i, 20_001 + i) for i in range(40)] + [(30_000, 30_001), (30_001, 30_000), (7, 7), (1, None), (3, 20_040)]
+    links = spark.createDataFrame(star + other, "a long, b long")
+    got = {r.node: r.component for r in components(Workspace(spark, "hubs"), links, "c").collect()}
+    pairs = [(a, b) for a, b in star + other if b is not None and a != b]
+    want = exact_components({i for p in pairs for i in p}, pairs)
+    assert got == want
+
+
+def test_hot_keys_meet_their_partners(spark):
+    """Captures and pages of one hot key, and of none, after salting."""
+    pages = [(i, "http://spam-farm.example.org/x" if i % 3 else None, "y" * 300 if i % 2 else "") for i in range(200)]
+    frame = spark.createDataFrame(pages, "page_id long, url string, html string")
+    dated = frame.selectExpr("page_id", "url", "DATE '2024-06-01' AS fetched_on")
+    judged = url_filter.judge(spark, dated, url_filter.default_entries(spark)).collect()
+    assert len(judged) == 200 and all(r.blocked == bool(r.page_id % 3) for r in judged)
+    back = {r.page_id: (r.record_type, r.refers_to) for r in warc.read_archives(spark, warc.write_archives(spark, frame)).collect()}
+    assert back == {i: ("revisit", 1) if i % 2 and i > 1 else ("response", None) for i in range(200)}
