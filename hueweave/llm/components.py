@@ -20,7 +20,7 @@ def _digest(links: DataFrame) -> tuple:
     return row["n"], row["x"]
 
 
-HUBS, HUB_LINKS = 50_000, 1000
+HUBS, HUB_LINKS = 50_000, 100
 #: Links a written file holds at least, so that small rounds are not many small files.
 LINKS_A_FILE = 500_000
 
