@@ -50,7 +50,7 @@ def test_kernel_by_table_and_by_search(monkeypatch, marks):
     assert sum(len(c[0]) for c in got) == n * (n - 1) * (n - 2) // 6
 
 
-@pytest.mark.parametrize("name", ["imbalance_summary", "tri_per_cell_large"])
+@pytest.mark.parametrize("name", ["imbalance_summary", "tri_per_cell_large", "tri_per_cell_hubs"])
 def test_per_cell_queries_hold_no_cell_as_rows(spark, name):
     plan = catalog.queries()[name](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
     assert "MapInArrow" in plan and "[machine" in plan and "LeftSemi" not in plan
