@@ -54,3 +54,9 @@ def test_kernel_by_table_and_by_search(monkeypatch, marks):
 def test_per_cell_queries_hold_no_cell_as_rows(spark, name):
     plan = catalog.queries()[name](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
     assert "MapInArrow" in plan and "[machine" in plan and "LeftSemi" not in plan
+
+
+@pytest.mark.parametrize("name", ["tri_skewed", "tri_geometric"])
+def test_listing_queries_hold_no_cell_as_rows(spark, name):
+    plan = catalog.queries()[name](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
+    assert "MapInArrow" in plan and "LeftSemi" not in plan
