@@ -60,3 +60,8 @@ def test_per_cell_queries_hold_no_cell_as_rows(spark, name):
 def test_listing_queries_hold_no_cell_as_rows(spark, name):
     plan = catalog.queries()[name](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
     assert "MapInArrow" in plan and "LeftSemi" not in plan
+
+
+def test_count_makes_no_triangle_a_row(spark):
+    plan = catalog.queries()["tri_count"](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
+    assert "v3" not in plan
