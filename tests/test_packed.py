@@ -65,3 +65,8 @@ def test_listing_queries_hold_no_cell_as_rows(spark, name):
 def test_count_makes_no_triangle_a_row(spark):
     plan = catalog.queries()["tri_count"](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
     assert "v3" not in plan
+
+
+def test_vertex_counts_make_no_triangle_a_row(spark):
+    plan = catalog.queries()["tri_dense"](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
+    assert "v3" not in plan and "Generate" not in plan
