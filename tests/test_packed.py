@@ -70,3 +70,8 @@ def test_count_makes_no_triangle_a_row(spark):
 def test_vertex_counts_make_no_triangle_a_row(spark):
     plan = catalog.queries()["tri_dense"](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
     assert "v3" not in plan and "Generate" not in plan
+
+
+def test_existence_needs_no_triangle_rows(spark):
+    plan = catalog.queries()["tri_exists"](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
+    assert "v3" not in plan
