@@ -75,3 +75,10 @@ def test_vertex_counts_make_no_triangle_a_row(spark):
 def test_existence_needs_no_triangle_rows(spark):
     plan = catalog.queries()["tri_exists"](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
     assert "v3" not in plan
+
+
+def test_many_small_cells_take_few_tasks(spark):
+    e = graphs.customer_month(spark, "/root/testdata/sf0.01").localCheckpoint()
+    found = randomized.enumerate_triangles(e, 1, local_method="kernel", canonical=True, most_rows=500)
+    assert found.rdd.getNumPartitions() <= packed.LEAST_TASKS
+    assert Counter(tuple(r) for r in found.collect()) == Counter(tuple(r) for r in standard.two_join(e).collect())
