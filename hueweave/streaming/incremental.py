@@ -7,6 +7,8 @@ and triangles form among the edges of a window.
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -82,3 +84,44 @@ def windowed_triangles(events: DataFrame, size: str = "1 day", slide: str | None
     e = windowed_edges(events, size, slide)
     side = lambda a, b: e.select("start", F.col("u").alias(a), F.col("v").alias(b))
     return side("v1", "v2").join(side("v2", "v3"), ["start", "v2"]).join(side("v1", "v3"), ["start", "v1", "v3"], "left_semi").select("start", "v1", "v2", "v3")
+
+
+#: Bytes of the bits of a window's adjacency that are held at once.
+HELD = 1 << 26
+
+
+def _group_triangles(group: np.ndarray, member: np.ndarray) -> int:
+    """Triangles among members of which any two share a group: rows of bits, one AND an edge."""
+    _, g = np.unique(group, return_inverse=True)
+    names, a = np.unique(member, return_inverse=True)
+    n = len(names)
+    of_group = np.zeros((int(g.max()) + 1, n), bool)
+    of_group[g, a] = True
+    masks = np.packbits(of_group, axis=1)
+    order = np.argsort(a, kind="stable")
+    cuts = np.searchsorted(a[order], np.arange(n + 1))
+    groups = [np.unique(g[order[cuts[u]: cuts[u + 1]]]) for u in range(n)]
+    total, width = 0, max(1, HELD // n)
+    for start in range(0, masks.shape[1], width):
+        part = masks[:, start: start + width]
+        rows = np.stack([np.bitwise_or.reduce(part[groups[u]], axis=0) for u in range(n)])
+        own = np.arange(start * 8, min(n, (start + width) * 8))
+        rows[own, own // 8 - start] &= ~(128 >> (own % 8)).astype(np.uint8)  # no loops
+        for u in range(n):
+            later = np.flatnonzero(of_group[groups[u], u + 1:].any(axis=0)) + u + 1
+            total += sum(int(np.bitwise_count(rows[later[k: k + 4096]] & rows[u]).sum(dtype=np.int64)) for k in range(0, len(later), 4096))
+    return total // 3
+
+
+def window_group_triangles(rows: DataFrame, size: str = "1 day", slide: str | None = None) -> DataFrame:
+    """(start, triangles) of windows that have any, from rows (ts, group, member): members of a group are linked, groups lie within windows (batch).
+
+    The same as ``windowed_triangles`` of all pairs, which are never formed; a window is one task."""
+    w = F.window("ts", size, slide) if slide else F.window("ts", size)
+    dealt = rows.where("ts IS NOT NULL AND member IS NOT NULL").select(w.start.alias("start"), F.col("group").cast("long").alias("group"), F.col("member").cast("long").alias("member")).distinct()
+
+    def count(table: pa.Table) -> pa.Table:
+        n = _group_triangles(table.column("group").to_numpy(), table.column("member").to_numpy())
+        return pa.table({"start": table.column("start")[:1], "triangles": pa.array([n])})
+
+    return dealt.groupBy("start").applyInArrow(count, "start timestamp, triangles long").where("triangles > 0")
