@@ -17,6 +17,6 @@ def test_bits_equal_brute_force(monkeypatch, held):
     assert incremental._group_triangles(g, m) == np.trace(a @ a @ a) // 6
 
 
-@pytest.mark.parametrize("name", ["event_sliding_triangles"])
+@pytest.mark.parametrize("name", ["event_window_triangles", "event_sliding_triangles"])
 def test_no_pairs_are_formed(spark, name):
     assert "Join" not in catalog.queries()[name](spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
