@@ -6,7 +6,7 @@ import numpy as np
 import pytest
 
 from hueweave import catalog
-from hueweave.operators import packed, randomized, standard
+from hueweave.operators import cliques, packed, randomized, standard
 from hueweave.sources import graphs
 
 SMALL = "/root/testdata/sf0.001"
@@ -82,3 +82,9 @@ def test_many_small_cells_take_few_tasks(spark):
     found = randomized.enumerate_triangles(e, 1, local_method="kernel", canonical=True, most_rows=500)
     assert found.rdd.getNumPartitions() <= packed.LEAST_TASKS
     assert Counter(tuple(r) for r in found.collect()) == Counter(tuple(r) for r in standard.two_join(e).collect())
+
+
+def test_only_edges_of_enough_triangles_go_to_clique_cells(spark):
+    e = spark.createDataFrame([(a, b) for b in range(5) for a in range(b)] + [(0, n) for n in range(5, 40)] + [(4, 5)], "u long, v long")
+    assert sorted(map(tuple, cliques.supported(e, 2).collect())) == sorted((a, b) for b in range(5) for a in range(b))
+    assert cliques.enumerate_cliques(e, 4).count() == 5
