@@ -5,6 +5,7 @@ import pytest
 
 from hueweave import catalog
 from hueweave.operators import twins
+from hueweave.sources import graphs
 
 
 def brute(rows):
@@ -45,3 +46,13 @@ def test_nothing_shared(spark):
     df = spark.createDataFrame([("a", 1), ("b", 2), ("b", 2)], "g string, i long")
     assert twins.degrees(df, "g", "i").collect() == [] and twins.triangles(df, "g", "i").collect() == []
     assert twins.profile(twins.degrees(df, "g", "i")).first().asDict() == {"n": 0, "m": 0, "max_deg": 0, "wedges": 0}
+
+
+@pytest.mark.parametrize("name, graph", [("graph_doc_line_all", "doc_line_all"), ("graph_profile_docs_all", "doc_line_all"), ("planner_costs_docs_all", "doc_line_all"),
+                                         ("tri_standard_docs_all", "doc_line_all"), ("planner_choice", "page_link"), ("graph_full_profile", "page_link")])
+def test_no_pairs_are_formed(spark, monkeypatch, name, graph):
+    def pairs(*_):
+        raise AssertionError("pairs are formed")
+
+    monkeypatch.setitem(graphs.BUILDERS, graph, pairs)
+    assert catalog.queries()[name](spark, "/root/testdata/sf0.001").count()
