@@ -31,8 +31,8 @@ class Choice:
     waves: int
 
 
-def stats(e: DataFrame) -> Stats:
-    half = ed.canonicalise(e)
+def stats(e: DataFrame, canonical: bool = False) -> Stats:
+    half = ed.half_edges(e, canonical)
     a, b = measures.profile(half).first(), measures.standard_wedges(half).first()
     return Stats(a["n"], a["m"], b["wedges"], a["max_deg"])
 
