@@ -42,14 +42,28 @@ def test_degrees_and_triangles_equal_brute_force(spark, monkeypatch, most_rows,
     assert {r["v1"]: tuple(r)[1:] for r in twins.triangles(df, "g", "i", most_rows).collect()} == want
 
 
+@pytest.mark.parametrize("most_rows, cells", [(None, 1 << 20), (3, 1), (20, 3000)])
+def test_cliques_of_four_equal_brute_force(spark, monkeypatch, most_rows, cells):
+    monkeypatch.setattr(twins, "CELLS", cells)
+    rows = [(g, i) for g, i in some_rows(4, n=300) if i < 1000 or i % 9 == 0]
+    near, want = brute(rows), {}
+    for i, n in near.items():
+        later = [x for x in sorted(n) if x > i]
+        count = sum(len([z for z in near[x] & near[y] & n if z > y]) for x in later for y in later if y > x and y in near[x])
+        if count:
+            want[i] = count
+    df = spark.createDataFrame([*rows, (None, 3), ("all", None)], "g string, i long")
+    assert {r["m1"]: r["cliques"] for r in twins.cliques4(df, "g", "i", most_rows).collect()} == want
+
+
 def test_nothing_shared(spark):
     df = spark.createDataFrame([("a", 1), ("b", 2), ("b", 2)], "g string, i long")
-    assert twins.degrees(df, "g", "i").collect() == [] and twins.triangles(df, "g", "i").collect() == []
+    assert twins.degrees(df, "g", "i").collect() == [] and twins.triangles(df, "g", "i").collect() == [] and twins.cliques4(df, "g", "i").collect() == []
     assert twins.profile(twins.degrees(df, "g", "i")).first().asDict() == {"n": 0, "m": 0, "max_deg": 0, "wedges": 0}
 
 
 @pytest.mark.parametrize("name, graph", [("graph_doc_line_all", "doc_line_all"), ("graph_profile_docs_all", "doc_line_all"), ("planner_costs_docs_all", "doc_line_all"),
-                                         ("tri_standard_docs_all", "doc_line_all"), ("planner_choice", "page_link"), ("graph_full_profile", "page_link")])
+                                         ("tri_standard_docs_all", "doc_line_all"), ("clique4_docs_all", "doc_line_all"), ("planner_choice", "page_link"), ("graph_full_profile", "page_link")])
 def test_no_pairs_are_formed(spark, monkeypatch, name, graph):
     def pairs(*_):
         raise AssertionError("pairs are formed")
