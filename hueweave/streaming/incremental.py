@@ -88,13 +88,48 @@ def windowed_triangles(events: DataFrame, size: str = "1 day", slide: str | None
 
 #: Bytes of the bits of a window's adjacency that are held at once.
 HELD = 1 << 26
+#: Groups of a table of all their sets at most; members from which it is used; pairs of sets looked at together.
+TABLE_GROUPS, FEW, PAIRS = 24, 512, 1 << 19
 
 
 def _group_triangles(group: np.ndarray, member: np.ndarray) -> int:
-    """Triangles among members of which any two share a group: rows of bits, one AND an edge."""
+    """Triangles among members of which any two share a group."""
     _, g = np.unique(group, return_inverse=True)
     names, a = np.unique(member, return_inverse=True)
-    n = len(names)
+    if len(names) >= FEW and g.max() < TABLE_GROUPS:
+        return _by_table(g, a, len(names))
+    return _by_bits(g, a, len(names))
+
+
+def _by_table(g: np.ndarray, a: np.ndarray, n: int) -> int:
+    """Of few groups: members with the same set of groups are one, and a table has how many members lie within each set of groups.
+
+    Triples that share groups pairwise are all triples but those with a pair apart, by inclusion and exclusion over the pairs."""
+    bits = int(g.max()) + 1
+    own = np.zeros(n, np.int64)
+    np.bitwise_or.at(own, a, np.int64(1) << g)
+    sets, size = np.unique(own, return_counts=True)
+    within = np.zeros(1 << bits, np.int32)
+    within[sets] = size
+    for k in range(bits):
+        halves = within.reshape(-1, 2, 1 << k)
+        halves[:, 1] += halves[:, 0]
+    every = (1 << bits) - 1
+    apart = within[every ^ sets].astype(np.int64)  # members without a common group
+    one, two, three = int((size * apart).sum()), 0, 0
+    two = sum(int(f) * int(x) ** 2 for f, x in zip(size, apart))
+    step = max(1, PAIRS // len(sets))
+    for s in range(0, len(sets), step):
+        x, y = np.nonzero((sets[s: s + step, None] & sets) == 0)
+        x += s
+        both = within[every ^ (sets[x] | sets[y])] * size[y]
+        three += sum(int(f) * int(t) for f, t in zip(size[s: s + step], np.bincount(x - s, both, len(sets[s: s + step]))))  # below 2^53
+    triples, pairs = n ** 3 - 3 * n * one + 3 * two - three, n * n - one  # ordered, repeats of a member counted
+    return (triples - 3 * pairs + 2 * n) // 6
+
+
+def _by_bits(g: np.ndarray, a: np.ndarray, n: int) -> int:
+    """Rows of bits, one AND an edge."""
     of_group = np.zeros((int(g.max()) + 1, n), bool)
     of_group[g, a] = True
     masks = np.packbits(of_group, axis=1)
