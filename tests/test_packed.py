@@ -30,6 +30,17 @@ def test_packed_equals_joins(spark, most):
     assert {r.i: r.n for r in packed.found(twice, 2, 7, "md5", "vertices", most).collect()} == Counter(i for t in want for i in t)
 
 
+@pytest.mark.parametrize("most", [None, 500])
+def test_parts_equal_joins_with_fewer_copies(spark, most):
+    e = graphs.trade_tripartite(spark, SMALL).localCheckpoint()
+    want = Counter(r.machine for r in randomized.enumerate_triangles(e, 2, 7, "md5", with_cell=True).collect())
+    assert {r.machine: r.n for r in packed.found(e, 2, 7, "md5", "cells", most, parts=(4, 3)).collect()} == want
+    assert packed.shades(108_000_000, 2, parts=True) * 2 == 4 and packed.shades(108_000_000, 2) * 2 == 10
+    copies = lambda plan: sum(map(len, plan.targets().values())) / len(plan.targets())
+    assert copies(packed._Plan(4, 64, 3)) == 4 < copies(packed._Plan(10, 220))
+    assert copies(packed._Plan(4, 16, 3)) == 3  # cells of a task share lists
+
+
 @pytest.mark.parametrize("low", [0, 1 << 50])
 def test_packing_keeps_edges(low):
     rng = np.random.default_rng(1)
