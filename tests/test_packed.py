@@ -41,6 +41,13 @@ def test_parts_equal_joins_with_fewer_copies(spark, most):
     assert copies(packed._Plan(4, 16, 3)) == 3  # cells of a task share lists
 
 
+def test_neighbouring_cells_share_a_task():
+    m, s = 72_000_000, 8
+    plan = packed._Plan(s, -(-m * s // packed.TASK_EDGES))
+    assert sum(map(len, plan.targets().values())) < 0.8 * 3 * len(plan.cells) and plan.tasks > 30
+    assert sorted(c for k in range(plan.tasks) for c in plan.of_task(k)) == plan.cells
+
+
 @pytest.mark.parametrize("low", [0, 1 << 50])
 def test_packing_keeps_edges(low):
     rng = np.random.default_rng(1)
