@@ -56,6 +56,23 @@ def test_cliques_of_four_equal_brute_force(spark, monkeypatch, most_rows, cells)
     assert {r["m1"]: r["cliques"] for r in twins.cliques4(df, "g", "i", most_rows).collect()} == want
 
 
+@pytest.mark.parametrize("most_rows, cells", [(1, 1 << 20), (9, 50)])
+def test_listed_triangles_equal_brute_force(spark, monkeypatch, most_rows, cells):
+    monkeypatch.setattr(twins, "CELLS", cells)
+    rows = [(g, i) for g, i in some_rows(5) if i < 1000 or i % 9 == 0]
+    near = brute(rows)
+    want = sorted((i, x, y) for i, n in near.items() for x in n if x > i for y in near[x] & n if y > x)
+    df = spark.createDataFrame([*rows, (None, 3), ("all", None)], "g string, i long")
+    assert sorted(map(tuple, twins.listed(df, "g", "i", most_rows).collect())) == want
+
+
+@pytest.mark.parametrize("name", ["tri_web", "tri_neighbour_exchange_web"])
+def test_listing_forms_no_pairs(spark, monkeypatch, name):
+    monkeypatch.setattr(graphs, "page_link", None)
+    monkeypatch.setitem(graphs.BUILDERS, "page_link", None)
+    assert catalog.queries()[name](spark, "/root/testdata/sf0.001").count() == 26
+
+
 def test_nothing_shared(spark):
     df = spark.createDataFrame([("a", 1), ("b", 2), ("b", 2)], "g string, i long")
     assert twins.degrees(df, "g", "i").collect() == [] and twins.triangles(df, "g", "i").collect() == [] and twins.cliques4(df, "g", "i").collect() == []
