@@ -3,6 +3,7 @@
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from hueweave import catalog
@@ -41,6 +42,39 @@ def test_parts_equal_joins_with_fewer_copies(spark, most):
     assert copies(packed._Plan(4, 16, 3)) == 3  # cells of a task share lists
 
 
+@pytest.mark.parametrize("most", [None, 300])
+def test_groups_need_no_edges_as_rows(spark, most, monkeypatch):
+    rows = [(g, g * 7 % 40 + k) for g in range(-30, 30) for k in range(g % 9)] + [(100, k) for k in range(-20, 120)] + [(None, 1), (5, None)]
+    groups = spark.createDataFrame(rows * 2, "g long, i long")
+    e = spark.createDataFrame(sorted({(a, b) for g, a in rows for h, b in rows if g == h and None not in (g, a, b) and a < b}), "u long, v long")
+    want = Counter(r.machine for r in randomized.enumerate_triangles(e, 2, 7, "md5", with_cell=True).collect())
+    monkeypatch.setattr(packed, "kept", None)  # no edge is written
+    assert {r.machine: r.n for r in packed.found_in_groups(groups, "g", "i", 2, 7, "md5", "cells", most).collect()} == want
+    assert packed.found_in_groups(groups.where("g > 200"), "g", "i", 2).count() == 0
+
+
+def test_large_per_cell_query_writes_no_edges(spark, monkeypatch):
+    monkeypatch.setattr(packed, "kept", None)
+    plan = catalog.queries()["tri_per_cell_large"](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join Inner" not in plan and plan.count("MapInArrow") == 2  # packed from the groups' rows, then counted
+
+
+def test_groups_are_cut_where_they_end():
+    g = np.repeat(np.arange(7), [1, 5, 2, 9, 1, 1, 4])
+    i, k = np.arange(len(g)) % 100, np.zeros(len(g), np.int32)
+    want = sorted((int(a), int(b)) for a in range(len(g)) for b in range(a + 1, len(g)) if g[a] == g[b])
+    for size in range(1, len(g) + 1):
+        whole = pa.RecordBatch.from_arrays([pa.array(c) for c in (g, i, k)], names=["g", "i", "k"])
+        got = [(int(a), int(b)) for u, v, *_ in packed._pairs(whole.slice(n, size) for n in range(0, len(g), size)) for a, b in zip(u, v)]
+        assert sorted(got) == want
+
+
+@pytest.mark.parametrize("low", [-3, 0, 1 << 40])
+def test_ids_of_a_cell_take_four_bytes(low):
+    x, y = packed._less(max(0, low), np.array([low, low + 5]), np.array([low + 7, low + 2]))
+    assert x.dtype == (np.int64 if low < 0 else np.int32) and (x.astype(np.int64) + max(0, low)).tolist() == [low, low + 5] and (y.astype(np.int64) + max(0, low)).tolist() == [low + 7, low + 2]
+
+
 def test_neighbouring_cells_share_a_task():
     m, s = 72_000_000, 8
     plan = packed._Plan(s, -(-m * s // packed.TASK_EDGES))
