@@ -1,5 +1,6 @@
 """Packed cells: same triangles as the joins, whatever the size of a cell, and queries that hold no cell as rows."""
 
+import re
 from collections import Counter
 
 import numpy as np
@@ -53,6 +54,13 @@ def test_groups_need_no_edges_as_rows(spark, most, monkeypatch):
     assert packed.found_in_groups(groups.where("g > 200"), "g", "i", 2).count() == 0
 
 
+def test_few_partitions_leave_groups_in_small_tasks(spark, monkeypatch):
+    tasks = lambda: re.findall(r"RepartitionByExpression \[g#\d+L?\],? ?(\d*)", catalog.queries()["tri_per_cell_large"](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString())
+    assert tasks() == [""]  # the session's partitions
+    monkeypatch.setattr(packed, "GROUP_ROWS", 500)
+    assert tasks() == [str(-(-spark.read.parquet(f"{SMALL}/lineitem.parquet").count() // 500))]
+
+
 def test_large_per_cell_query_writes_no_edges(spark, monkeypatch):
     monkeypatch.setattr(packed, "kept", None)
     plan = catalog.queries()["tri_per_cell_large"](spark, SMALL)._jdf.queryExecution().optimizedPlan().toString()
