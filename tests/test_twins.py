@@ -56,6 +56,42 @@ def test_cliques_of_four_equal_brute_force(spark, monkeypatch, most_rows, cells)
     assert {r["m1"]: r["cliques"] for r in twins.cliques4(df, "g", "i", most_rows).collect()} == want
 
 
+def one_block(spark, rows):
+    """All classes as a block of this process."""
+    sent = twins._near_blocks(spark.createDataFrame(rows, "g string, i long"), "g", "i", 100_000)[0].toArrow().to_batches()
+    return twins._Near([(r["n"], r["body"]) for b in twins._packer([[0]] * 64)(iter(sent)) for r in b.to_pylist()])
+
+
+def cliques_of(block):
+    return {i: n for found in twins._cliques(block) for i, n in zip(*(x.tolist() for x in found))}
+
+
+@pytest.mark.parametrize("seed, hot, cells", [(1, 2, 1 << 20), (2, 2, 1), (3, 14, 5000), (4, 1 << 20, 1 << 20)])
+def test_cliques_of_four_with_hot_groups_equal_brute_force(spark, monkeypatch, seed, hot, cells):
+    monkeypatch.setattr(twins, "HOT", hot)
+    monkeypatch.setattr(twins, "CELLS", cells)
+    rng = np.random.default_rng(seed)
+    rows = {(f"g{g}", int(i)) for g, i in zip(rng.integers(0, 12, 260) ** 2 // 12, rng.permutation(300)[:260] % 130)}
+    rows |= {(f"s{g}", int(i)) for g, i in zip(rng.integers(0, 60, 160), rng.integers(0, 130, 160))} | {("s1", 200 + k) for k in range(5)}
+    near, want = brute(rows), {}
+    for i, n in near.items():
+        later = [x for x in n if x > i]
+        count = sum(len([z for z in near[x] & near[y] & n if z > y]) for x in later for y in later if y > x and y in near[x])
+        if count:
+            want[i] = count
+    assert cliques_of(one_block(spark, sorted(rows))) == want
+
+
+def test_classes_of_a_hot_group_are_not_compared(spark, monkeypatch):
+    looked, around, counted = [], twins._Near.around, twins.weighted_triangles
+    monkeypatch.setattr(twins._Near, "around", lambda self, c: looked.append(len(x := around(self, c))) or x)
+    monkeypatch.setattr(twins, "weighted_triangles", lambda near, weight: looked.append(len(near)) or counted(near, weight))
+    rows = [r for i in range(300) for r in (("hot", i), (f"own{i}", i), (f"own{i}", 1000 + i))]  # 300 classes, each with a line of its own
+    got = cliques_of(one_block(spark, rows))
+    assert got == {i: k * (k - 1) * (k - 2) // 6 for i in range(297) for k in [299 - i]}
+    assert max(looked) < 10
+
+
 @pytest.mark.parametrize("most_rows, cells", [(1, 1 << 20), (9, 50)])
 def test_listed_triangles_equal_brute_force(spark, monkeypatch, most_rows, cells):
     monkeypatch.setattr(twins, "CELLS", cells)
