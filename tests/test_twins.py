@@ -1,10 +1,12 @@
 """Graphs of groups by classes of twins against brute force over pairs."""
 
+from itertools import combinations
+
 import numpy as np
 import pytest
 
 from hueweave import catalog
-from hueweave.operators import twins
+from hueweave.operators import naive, twins
 from hueweave.sources import graphs
 
 
@@ -102,6 +104,32 @@ def test_listed_triangles_equal_brute_force(spark, monkeypatch, most_rows, cells
     assert sorted(map(tuple, twins.listed(df, "g", "i", most_rows).collect())) == want
 
 
+@pytest.mark.parametrize("cells, pairs, batches", [(1 << 20, 1 << 17, 1), (1, 1, 1000)])
+def test_few_triangles_of_many_items_travel_together(spark, monkeypatch, cells, pairs, batches):
+    monkeypatch.setattr(twins, "CELLS", cells)
+    monkeypatch.setattr(twins, "PAIRS", pairs)
+    rows = [r for i in range(60) for r in ((f"own{i}", i), (f"own{i}", 1000 + i), (f"own{i}", 2000 + i), (f"own{i}", 5000))]  # 60 cliques of four that meet in one item
+    block = one_block(spark, rows)
+    shares = [list(twins._listed(block, share)) for share in range(twins.SHARES)]
+    got = sorted(r for found in shares for f in found for r in zip(*(x.tolist() for x in f)))
+    assert got == sorted(t for i in range(60) for q in [(i, 1000 + i, 2000 + i, 5000)] for t in combinations(q, 3))
+    assert all(len(found) <= batches for found in shares)
+
+
+def test_neighbour_exchange_in_groups_equals_the_one_over_edges(spark):
+    rows = [(g, i) for g, i in some_rows(6) if i < 1000 or i % 40 == 0]
+    near = brute(rows)
+    e = spark.createDataFrame([(i, x) for i, n in near.items() for x in n if i < x], "u long, v long")
+    got = naive.neighbour_exchange_in_groups(spark.createDataFrame(rows, "g string, i long"), "g", "i")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, naive.neighbour_exchange(e).collect()))
+
+
+def test_exchange_over_pages_calls_its_operator(spark, monkeypatch):
+    called, exchange = [], naive.neighbour_exchange_in_groups
+    monkeypatch.setattr(naive, "neighbour_exchange_in_groups", lambda *a: called.append(a) or exchange(*a))
+    assert catalog.queries()["tri_neighbour_exchange_web"](spark, "/root/testdata/sf0.001").count() == 26 and called
+
+
 @pytest.mark.parametrize("name", ["tri_web", "tri_neighbour_exchange_web"])
 def test_listing_forms_no_pairs(spark, monkeypatch, name):
     monkeypatch.setattr(graphs, "page_link", None)
